@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from walkcluster.llm import bpe_words, exact_dedup, packing, token_files
+from walkcluster.llm import bpe_words, exact_dedup, near_dedup, packing, token_files
 from walkcluster.llm._base import table
 
 
@@ -23,6 +23,10 @@ def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(table(spark, sf_dir, "documents"))
 
 
+def op7_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_groups(table(spark, sf_dir, "documents"))
+
+
 def op10_bpe_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_words.encoding_digest(table(spark, sf_dir, "documents"))
 
@@ -31,6 +35,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_token_files": op3_token_files,
     "op4_best_fit_packing": op4_best_fit_packing,
     "op6_exact_dedup": op6_exact_dedup,
+    "op7_minhash": op7_minhash,
     "op10_bpe_words": op10_bpe_words,
 }
 
