@@ -1,20 +1,51 @@
-"""From raw documents to packed sequences."""
+"""From raw documents to packed sequences.
+
+Each stage takes all that its predecessor kept. All but the last return the columns of
+documents. Between stages the rows are written to the shared folder and read again.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from walkcluster.llm import exact_dedup, packing
+from walkcluster.llm import exact_dedup, near_dedup, packing, toxicity
+from walkcluster.llm._base import table, written
+
+
+def without_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the n-gram classifier, fitted on the labelled ones among them, rejects go."""
+    return toxicity.drop_toxic(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
+def without_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of documents with equal texts the one with the largest id stays."""
+    return exact_dedup.drop_exact_copies(docs)
+
+
+def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near-duplicates the document with the smallest id stays."""
+    return near_dedup.drop_near_copies(docs)
+
+
+def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of the documents that are left, packed into sequences of at most 2048 tokens."""
+    return packing.pack_documents(docs, "word_bpe_49k.json", end_id=0, cap=packing.Capacity(tokens=2048))
+
 
 STAGES = [
-    ("exact_dedup", lambda spark, docs, sf_dir: exact_dedup.drop_exact_copies(docs)),
-    ("packing", lambda spark, docs, sf_dir: packing.pack_documents(docs)),
+    ("toxicity", without_toxic),
+    ("exact_dedup", without_copies),
+    ("minhash_dedup", without_near_copies),
+    ("best_fit_packing", packed),
 ]
+#: The classifier and the tokenizer are beyond SQL.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
+    docs = table(spark, sf_dir, "documents")
+    for k, (name, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
+        if k + 1 < len(STAGES):
+            docs = written(docs, name)
     return docs
