@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-SQL: dict = {}
+from walkcluster.queries import graph, relational, surface
+
+QUERIES: dict = {**graph.QUERIES, **relational.QUERIES, **surface.QUERIES}
+SQL: dict[str, str] = {**graph.SQL, **relational.SQL, **surface.SQL}
