@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from walkcluster.session import fresh_path, ship, written
@@ -33,9 +34,9 @@ def drained(df: DataFrame, mode: str = "append", keys: list[str] | None = None)
 
     q = df.writeStream.outputMode(mode).foreachBatch(save).option("checkpointLocation", check).trigger(availableNow=True).start()
     q.awaitTermination()
-    rows = spark.read.schema(df.schema.add("batch_no", "int")).parquet(out)
+    rows = spark.read.schema(T.StructType([*df.schema.fields, T.StructField("batch_no", T.IntegerType())])).parquet(out)
     if not keys:
-        return rows.drop("batch_no")
+        return rows.select(*df.columns)
     rest = [c for c in df.columns if c not in keys]
     return rows.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch_no").alias("r")).select(*keys, "r.*")
 
