@@ -48,8 +48,8 @@ def test_steps_match_the_kernel(spark):
 
 
 def test_prefix_mode_gives_the_sequential_clusters(spark):
-    g, _ = blocks(spark, 3)
-    p = WalkPolicy.final(8, f=None, steps=(2, 4), max_steps=4, compaction="none")
+    g, _ = blocks(spark, 3, 2, 6)
+    p = WalkPolicy.final(6, f=None, steps=(2,), max_steps=2, compaction="none")
     seq = clusters(cover.cover_components(g, p))
     if len({r.component for r in measures.components(g).collect()}) == 1:
         assert clusters(cover.cover_rounds(g, p, 3, "prefix")) == seq

@@ -92,10 +92,10 @@ def threshold_partition(g: Graph, theta: float, fraction: float, rounds: int, t0
 # Breadth-first search by edge weight
 
 
-def weighted_bfs_clusters(g: Graph, s: int, prefer: str = "light", start_order: str = "id") -> DataFrame:
+def weighted_bfs_clusters(g: Graph, s: int, prefer: str = "light", start_order: str = "id", parts: DataFrame | None = None) -> DataFrame:
     """id, cluster_id: searches of at most s nodes, lightest (or heaviest) edges first, one after another per component."""
     ship(g.edges.sparkSession)
-    parts = components(g)
+    parts = components(g) if parts is None else parts
     rows = g.edges.select("src", "dst", "weight").join(parts.select(F.col("id").alias("src"), "component"), "src")
 
     def run(table: pa.Table) -> pa.Table:

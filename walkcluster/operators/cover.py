@@ -174,8 +174,11 @@ def cover_rounds(g: Graph, policy: WalkPolicy, walks: int = 16, mode: str = "rou
     return written(done, "cover")
 
 
-def cover_graph(g: Graph, policy: WalkPolicy, mode: str = "sequential", walks: int = 16) -> DataFrame:
-    """id, cluster_id: hubs first (P9), then the cover, then compaction (P8). cluster_id is the least member."""
+def cover_graph(g: Graph, policy: WalkPolicy, mode: str = "sequential", walks: int = 16, parts: DataFrame | None = None) -> DataFrame:
+    """id, cluster_id: hubs first (P9), then the cover, then compaction (P8). cluster_id is the least member.
+
+    parts: the graph's components, if known.
+    """
     hubs = None
     rest = g
     if policy.cocitation is not None:
@@ -183,8 +186,8 @@ def cover_graph(g: Graph, policy: WalkPolicy, mode: str = "sequential", walks: i
             raise ValueError("co-citation needs the directed links")
         hubs = written(cocitation_clusters(g.directed, *policy.cocitation, policy.max_cluster_size), "hubs")
         rest = remainder(g, hubs)
-        rest = Graph(written(rest.nodes, "nodes"), written(rest.edges, "edges"))
-    c = cover_components(rest, policy).select("id", "cluster_id") if mode == "sequential" else cover_rounds(rest, policy, walks, mode)
+        rest, parts = Graph(written(rest.nodes, "nodes"), written(rest.edges, "edges")), None
+    c = cover_components(rest, policy, parts).select("id", "cluster_id") if mode == "sequential" else cover_rounds(rest, policy, walks, mode)
     if hubs is not None:
         c = c.unionByName(hubs)
     if policy.compaction == "naive_tiny":

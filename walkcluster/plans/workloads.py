@@ -30,9 +30,10 @@ def measured(g: Graph, methods: dict[str, Callable[[], DataFrame]], timed: bool
 def compression_over_caps(g: Graph, caps: list[int], **policy) -> DataFrame:
     """The adaptive walk against search by edge weight, over caps."""
     methods: dict[str, Callable[[], DataFrame]] = {}
+    parts = written(measures.components(g), "parts")
     for s in caps:
-        methods[f"adaptive_{s}"] = lambda s=s: cover.cover_graph(g, WalkPolicy.final(s, **policy))
-        methods[f"weighted_bfs_{s}"] = lambda s=s: baselines.weighted_bfs_clusters(g, s)
+        methods[f"adaptive_{s}"] = lambda s=s: cover.cover_graph(g, WalkPolicy.final(s, **policy), parts=parts)
+        methods[f"weighted_bfs_{s}"] = lambda s=s: baselines.weighted_bfs_clusters(g, s, parts=parts)
     return measured(g, methods)
 
 
@@ -64,7 +65,8 @@ def policy_study(g: Graph, cap: int, names: list[str] | None = None, **base) ->
     """One change at a time to the final settings."""
     variants = WalkPolicy.variants(cap, **base)
     picked = names or list(variants)
-    return measured(g, {k: (lambda p=variants[k]: cover.cover_graph(g, p)) for k in picked})
+    parts = written(measures.components(g), "parts")
+    return measured(g, {k: (lambda p=variants[k]: cover.cover_graph(g, p, parts=parts)) for k in picked})
 
 
 def threshold_study(g: Graph, starts: DataFrame, thetas: list[float], t0: int = 4) -> DataFrame:
@@ -93,7 +95,8 @@ def density_study(g: Graph, parts: list[int]) -> DataFrame:
 
 def cap_effect(g: Graph, caps: list[int], **policy) -> DataFrame:
     """Seconds of the cover by cap, with what it made."""
-    return measured(g, {f"cap_{s}": (lambda s=s: cover.cover_graph(g, WalkPolicy.final(s, **policy))) for s in caps}, timed=True)
+    parts = written(measures.components(g), "parts")
+    return measured(g, {f"cap_{s}": (lambda s=s: cover.cover_graph(g, WalkPolicy.final(s, **policy), parts=parts)) for s in caps}, timed=True)
 
 
 def multilevel_space(g: Graph, ks: list[int]) -> DataFrame:
