@@ -104,8 +104,8 @@ def _mixed(arcs: DataFrame, opened: DataFrame) -> DataFrame:
 
 
 def _relax_mixed(arcs: DataFrame, sources: DataFrame, hops: int) -> DataFrame:
-    """Distances with the first closed cluster of the best path (closed 0: none); real paths win ties."""
-    inside = lambda c: F.when(F.col(c) >= CLOSED, F.col(c) - CLOSED).otherwise(F.lit(0))
+    """Distances with a closed cluster of the best path (its id plus 1, or 0 for none); real paths win ties."""
+    inside = lambda c: F.when(F.col(c) >= CLOSED, F.col(c) - CLOSED + 1).otherwise(F.lit(0))
     best = sources.select("query_id", "word_no", "id", F.lit(0.0).alias("dist"), inside("id").alias("closed")).distinct()
     for _ in range(hops):
         sent = best.join(arcs, (best["id"] == arcs["src"]) & (best["query_id"] == arcs["query_id"])).select(best["query_id"], "word_no", F.col("dst").alias("id"), (F.col("dist") + F.col("weight")).alias("dist"), F.greatest("closed", inside("dst")).alias("closed"))
@@ -135,7 +135,7 @@ def connect_summary(g: Graph, c: DataFrame, index: DataFrame, queries: list[Quer
         full = written(reached.groupBy("query_id", "id").agg(F.sum("dist").alias("cost"), F.count(F.lit(1)).alias("got"), F.max("closed").alias("closed")).join(F.broadcast(need), "query_id").where("got = need"), "candidates")
         real = full.where(F.col("closed") == 0).withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("cost", "id")).cast("long"))
         last = real.where(F.col("rank") == k).select("query_id", F.col("cost").alias("kth"))
-        open_next = full.where("closed <> 0").join(last, "query_id", "left").where("kth IS NULL OR cost <= kth").select("query_id", F.col("closed").alias("cluster_id"), "cost", F.col("closed").alias("c2"))
+        open_next = full.where("closed <> 0").join(last, "query_id", "left").where("kth IS NULL OR cost <= kth").select("query_id", (F.col("closed") - 1).alias("cluster_id"), "cost")
         cheap = Window.partitionBy("query_id").orderBy("cost", "cluster_id")
         more = written(open_next.groupBy("query_id", "cluster_id").agg(F.min("cost").alias("cost")).withColumn("n", F.row_number().over(cheap)).where(F.col("n") <= 2 * k).select("query_id", "cluster_id", F.lit(r).alias("touch_no")), "more")
         if not more.limit(1).count():

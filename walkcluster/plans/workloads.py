@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walkcluster.model import Graph
-from walkcluster.operators import baselines, cover, measures, search, summary
+from walkcluster.operators import baselines, cover, measures, search, summary, sweep, walk
 from walkcluster.policy import WalkPolicy
 from walkcluster.session import written
 
@@ -69,17 +69,24 @@ def policy_study(g: Graph, cap: int, names: list[str] | None = None, **base) ->
     return measured(g, {k: (lambda p=variants[k]: cover.cover_graph(g, p, parts=parts)) for k in picked})
 
 
-def threshold_study(g: Graph, starts: DataFrame, thetas: list[float], t0: int = 4) -> DataFrame:
-    """How many starts find a cluster, and of what size, as the target conductance moves."""
+def threshold_study(g: Graph, starts: DataFrame, thetas: list[float], t0: int = 4, epsilon: int = 1 << 50) -> DataFrame:
+    """How many starts find a cluster, and of what size, as the target conductance moves.
+
+    One walk serves all targets: each takes the first good prefix of the earliest step that has one.
+    """
     arcs = g.arcs().select("src", "dst")
-    total = starts.count()
-    out = None
-    for theta in thetas:
-        found = baselines.threshold_walk(arcs, starts, theta, t0, 1 << 50)
-        per = found.groupBy("walk_id").agg(F.count(F.lit(1)).alias("n"))
-        row = per.agg(F.count(F.lit(1)).alias("found"), F.coalesce(F.avg("n"), F.lit(0.0)).alias("avg_size")).select(F.lit(theta).alias("theta"), "found", F.lit(total).alias("starts"), "avg_size")
-        out = row if out is None else out.unionByName(row)
-    return out
+    deg, total = measures.arc_degrees(arcs), arcs.agg(F.count(F.lit(1)).alias("total"))
+    spark = arcs.sparkSession
+    aims = spark.createDataFrame(pa.table({"theta": thetas}))
+    state, hits = walk.initial_state(starts), None
+    for s in range(1, t0 + 1):
+        state = written(walk.step(state, arcs, deg, (1, 2), epsilon), "state")
+        good = sweep.sweep_profile(state, arcs, deg, 1 << 30, total).join(F.broadcast(aims), F.col("phi") <= F.col("theta"))
+        first = written(good.groupBy("theta", "walk_id").agg(F.min("j").alias("size")).withColumn("step", F.lit(s)), "first")
+        hits = first if hits is None else hits.unionByName(first)
+    per = hits.groupBy("theta", "walk_id").agg(F.min_by("size", "step").alias("size"))
+    found = per.groupBy("theta").agg(F.count(F.lit(1)).alias("found"), F.avg("size").alias("avg_size"))
+    return aims.join(found, "theta", "left").select("theta", F.coalesce("found", F.lit(0)).alias("found"), F.lit(starts.count()).alias("starts"), F.coalesce("avg_size", F.lit(0.0)).alias("avg_size"))
 
 
 def density_study(g: Graph, parts: list[int]) -> DataFrame:
