@@ -45,3 +45,16 @@ def test_edges_get_clusters(spark):
     c = spark.createDataFrame([(1, 1), (2, 9)], "id long, cluster_id long")
     r = st.with_clusters(e, c).withColumn("crosses", F.col("ca") != F.col("cb")).first()
     assert r.crosses
+
+
+def test_drifting_clusters_are_told_once(spark, tmp_path):
+    key = "spark.sql.streaming.stateStore.providerClass"
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        for rows in ([(1, False), (1, False), (2, True)], [(1, True)] * 3, [(1, True), (2, True)]):
+            spark.createDataFrame(rows, "cluster_id long, crosses boolean").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        ends = spark.readStream.schema("cluster_id long, crosses boolean").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+        rows = st.drained(st.stale_clusters(ends, 0.4)).collect()
+        assert sorted(r.cluster_id for r in rows) == [1, 2]
+    finally:
+        spark.conf.unset(key)
