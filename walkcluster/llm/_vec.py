@@ -139,7 +139,7 @@ def _contractions(cp: np.ndarray, first: np.ndarray, cls: np.ndarray, start: np.
 class KeyTable:
     """Open-addressing map from 64-bit keys to positions, on arrays of a fixed size."""
 
-    def __init__(self, bits: int = 21) -> None:
+    def __init__(self, bits: int = 22) -> None:
         self.mask = np.uint64((1 << bits) - 1)
         self.keys = np.zeros(1 << bits, np.uint64)
         self.vals = np.zeros(1 << bits, np.int32)
@@ -185,7 +185,7 @@ class PieceEncoder:
     worker's memory stays bounded whatever the vocabulary of the corpus.
     """
 
-    def __init__(self, encode: Callable, whole: Callable, style: str, max_pieces: int = 1_000_000) -> None:
+    def __init__(self, encode: Callable, whole: Callable, style: str, max_pieces: int = 2_000_000) -> None:
         self.encode, self.whole, self.style, self.max_pieces = encode, whole, style, max_pieces
         self.reset()
 

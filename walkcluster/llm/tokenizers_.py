@@ -10,6 +10,13 @@ from walkcluster.llm._vec import PieceEncoder
 _encoders: dict[tuple, PieceEncoder] = {}
 
 
+def byte_letters() -> dict[int, str]:
+    """The letter by which byte-level vocabulary files of this kind write each byte."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: chr(b) for b in shown} | {b: chr(256 + k) for k, b in enumerate(hidden)}
+
+
 def vocabulary_path(name: str) -> str:
     """Where the machine at hand keeps a vocabulary file; a full path is kept as it is."""
     if "/" in name:
@@ -36,8 +43,10 @@ def json_encoder(name: str, style: str) -> PieceEncoder:
         t = Tokenizer.from_file(vocabulary_path(name))
         t.encode_special_tokens = True
 
+        letters, model = byte_letters(), t.model
+
         def encode(pieces: list[str]) -> list[list[int]]:
-            return [e.ids for e in t.encode_batch_fast(pieces, add_special_tokens=False)]
+            return [[x.id for x in model.tokenize(p.encode("utf-8", "surrogatepass").decode("latin-1").translate(letters))] for p in pieces]
 
         _encoders[key] = PieceEncoder(encode, lambda text: t.encode(text, add_special_tokens=False).ids, style)
     return _encoders[key]
