@@ -5,11 +5,12 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from walkcluster.policy import apgp_terms
 
 
-@F.udtf(returnType="i int, term long")
+@F.udtf(returnType=T.StructType([T.StructField("i", T.IntegerType()), T.StructField("term", T.LongType())]))
 class ApgpTerms:
     """Terms of the batch series up to the first over the limit."""
 
@@ -17,7 +18,7 @@ class ApgpTerms:
         yield from enumerate(apgp_terms(float(a), float(d), float(r), int(limit)), 1)
 
 
-@F.udtf(returnType="kind string, word string")
+@F.udtf(returnType=T.StructType([T.StructField("kind", T.StringType()), T.StructField("word", T.StringType())]))
 class QueryWords:
     """The wanted kind (null for connection queries) and the keywords of a query text."""
 
@@ -29,13 +30,13 @@ class QueryWords:
             yield q.kind, w
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def weighted_phi(phi: pd.Series, vol: pd.Series) -> float:
     """Volume-weighted mean of conductance."""
     return float((phi * vol).sum() / vol.sum()) if vol.sum() else 0.0
 
 
-@F.pandas_udf("array<string>")
+@F.pandas_udf(T.ArrayType(T.StringType()))
 def word_tokens(text: pd.Series) -> pd.Series:
     """Words of any script: runs of letters and digits, lower case."""
     return text.fillna("").str.lower().str.findall(r"[^\W_]+")
