@@ -13,14 +13,17 @@ Which classes can share at least MATCHES tokens follows from counts alone:
   skipped.
 
 Every member of a list is compared with the list's leader (the smallest by a hash of its id, so
-lists of one group mostly share theirs) and classes that link become one component. Where
-a list still holds several components, pairs across components are counted in blocks of
-bounded size, each pair in the first list that both post; those with enough matches are
-confirmed too. So all pairs above the match threshold are either confirmed or already in
-one component, and no step emits all pairs of a group.
+lists of one group mostly share theirs) and classes that link become one component; further
+rounds with other leaders join most of what is left. Where a list still holds several
+components, pairs across components are counted in blocks of bounded size, each pair in the
+first list that both post; those that enough of SKETCH further coordinates match are confirmed
+too. So all pairs above the thresholds are either confirmed or already in one component, and
+no step emits all pairs of a group.
 
 A pair with similarity 0.75 has 48 matches of 64 expected; it has fewer than 32 with
-probability about 2e-6. There is no other loss and no cap.
+probability about 2e-6. Of the 4096 further coordinates, kept as one bit each, 3584 bits are
+expected to agree and fewer than 3478 do with probability about 4e-7. There is no other loss
+and no cap.
 
 Defined cases: null texts and texts without words have empty sets, link with nothing and stay;
 a null id links with nothing, its component is null and it stays; repeated rows with the same
@@ -43,9 +46,12 @@ from walkcluster.llm._base import ship, written
 from walkcluster.llm.components import component_labels
 
 COORDINATES, MATCHES, WORDS, PERCENT = 64, 32, 5, 75
+#: Further coordinates (one bit each) and the equal bits that pairs across components need.
+SKETCH, SKETCH_MATCHES, LEADER_ROUNDS = 4096, 3478, 2
 #: Members of a posting list that one task compares with as many others.
 LIST_BLOCK = 1024
 _A = np.random.default_rng(77).integers(1, 2**63, COORDINATES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_B = np.random.default_rng(78).integers(1, 2**63, SKETCH, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _STEP = np.uint64(0xD1342543DE82EF95)
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -104,6 +110,15 @@ def signature(own: np.ndarray) -> np.ndarray:
     return (np.arange(COORDINATES, dtype=np.int64) << 32) | (low >> np.uint64(32)).astype(np.int64)
 
 
+def sketch(own: np.ndarray) -> bytes:
+    """One bit of the minimum of each further coordinate."""
+    low = np.full(SKETCH, np.iinfo(np.uint64).max, np.uint64)
+    with np.errstate(over="ignore"):
+        for k in range(0, len(own), 16):
+            low = np.minimum(low, (own[k : k + 16, None] * _B).min(0))
+    return np.packbits(((low >> np.uint64(20)) & np.uint64(1)).astype(bool)).tobytes()
+
+
 def signatures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, set_key (digest of the whole set), tokens."""
     ship(docs.sparkSession)
@@ -136,12 +151,23 @@ def _similar_sizes(a: str = "n", b: str = "m"):
     return F.least(a, b) * 100 >= F.greatest(a, b) * PERCENT
 
 
-def leader_pairs(cand: DataFrame) -> DataFrame:
-    """Pairs (a, b) of a member and its list's leader that have enough matches."""
-    posts = cand.select("cid", F.explode("prefix").alias("token"))
-    rank = F.struct(F.xxhash64("cid").alias("h"), F.col("cid").alias("leader"))
-    leaders = posts.groupBy("token").agg(F.min(rank).alias("r"), F.count(F.lit(1)).alias("k")).where("k > 1").select("token", F.col("r.leader").alias("b"))
-    pairs = posts.join(leaders, "token").where("cid <> b").select(F.least("cid", "b").alias("a"), F.greatest("cid", "b").alias("b")).distinct()
+def leader_pairs(cand: DataFrame, labels: DataFrame | None = None, seed: int = 0) -> DataFrame:
+    """Pairs (a, b) of a member and its list's leader that have enough matches.
+
+    Without labels the leader is the list's first by a hash of ids; with labels (v, label) it is a
+    drawn one, and only pairs across components count.
+    """
+    if labels is None:
+        posts = cand.select("cid", F.lit(0).alias("comp"), F.explode("prefix").alias("token"))
+        draw = F.xxhash64("cid")
+    else:
+        known = cand.join(labels.select(F.col("v").alias("cid"), "label"), "cid", "left").withColumn("comp", F.coalesce("label", "cid"))
+        posts = known.select("cid", "comp", F.explode("prefix").alias("token"))
+        draw = F.xxhash64("cid", "token", F.lit(seed))
+    leaders = posts.groupBy("token").agg(F.min(F.struct(draw.alias("h"), F.col("cid").alias("b"), F.col("comp").alias("cb"))).alias("r"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("k"))
+    leaders = leaders.where("k > 1" if labels is None else "lo < hi").select("token", "r.b", "r.cb")
+    across = F.col("cid") != F.col("b") if labels is None else F.col("comp") != F.col("cb")
+    pairs = posts.join(leaders, "token").where(across).select(F.least("cid", "b").alias("a"), F.greatest("cid", "b").alias("b")).distinct()
     left = cand.select(F.col("cid").alias("a"), "n", F.col("shared").alias("sa"))
     right = cand.select(F.col("cid").alias("b"), F.col("n").alias("m"), F.col("shared").alias("sb"))
     both = pairs.join(left, "a").join(right, "b").where(_similar_sizes())
@@ -149,28 +175,30 @@ def leader_pairs(cand: DataFrame) -> DataFrame:
 
 
 def _dense(lists: pa.ChunkedArray) -> np.ndarray:
+    """Values by coordinate; a missing one is a negative number of its row's own."""
     col = lists.combine_chunks()
-    out = np.full((len(col), COORDINATES), -1, np.int64)
+    out = np.repeat(-1 - np.arange(len(col), dtype=np.int64)[:, None], COORDINATES, 1)
     flat = col.flatten().to_numpy(zero_copy_only=False)
     row = np.repeat(np.arange(len(col)), np.diff(col.offsets.to_numpy()))
-    out[row, flat >> 32] = flat
+    out[row, flat >> 32] = flat & 0xFFFFFFFF
     return out
 
 
-def cross_pairs(cand: DataFrame, labels: DataFrame) -> DataFrame:
+def cross_pairs(cand: DataFrame, sets: DataFrame, labels: DataFrame) -> DataFrame:
     """Pairs (a, b) with enough matches whose classes are in different components so far."""
-    known = cand.join(labels.select(F.col("v").alias("cid"), "label"), "cid", "left").withColumn("comp", F.coalesce("label", "cid")).drop("label")
-    posts = known.select("cid", "n", "comp", "shared", "prefix", F.explode("prefix").alias("token"))
+    known = cand.join(labels.select(F.col("v").alias("cid"), "label"), "cid", "left").withColumn("comp", F.coalesce("label", "cid")).drop("label", "shared")
+    posts = known.select("cid", "comp", F.explode("prefix").alias("token"))
     mixed = posts.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("k")).where("lo < hi")
     mixed = mixed.select("token", F.ceil(F.col("k") / LIST_BLOCK).cast("int").alias("blocks"))
-    rows = posts.join(mixed, "token").withColumn("own", F.pmod(F.xxhash64("cid"), F.col("blocks")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    rows = rows.select("token", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "cid", "n", "comp", "shared", "prefix")
+    rows = known.join(sets.select("cid", "sketch"), "cid").select("cid", "n", "comp", "prefix", "sketch", F.explode("prefix").alias("token")).join(mixed, "token")
+    rows = rows.withColumn("own", F.pmod(F.xxhash64("cid"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = rows.select("token", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "cid", "n", "comp", "prefix", "sketch")
 
     def count(table: pa.Table) -> pa.Table:
         token, i, j = (table.column(c)[0].as_py() for c in ("token", "i", "j"))
         own, cid, n, comp = (table.column(c).to_numpy() for c in ("own", "cid", "n", "comp"))
-        shared, prefix = _dense(table.column("shared")), _dense(table.column("prefix"))
+        prefix = _dense(table.column("prefix"))
+        marks = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint64).reshape(len(cid), SKETCH // 64)
         left, right = np.nonzero(own == i)[0], np.nonzero(own == j)[0]
         found: list[tuple[np.ndarray, np.ndarray]] = []
         for lo in range(0, len(left), 64):
@@ -180,14 +208,14 @@ def cross_pairs(cand: DataFrame, labels: DataFrame) -> DataFrame:
             good &= small * 100 >= large * PERCENT
             if i == j:
                 good &= x[:, None] < right[None, :]
+            # each pair counts in the first list that both post only
+            for k in range(token >> 32):
+                good &= prefix[x, k][:, None] != prefix[right, k][None, :]
             a, b = np.nonzero(good)
-            for k in range(0, len(a), 65536):
-                p, q = x[a[k : k + 65536]], right[b[k : k + 65536]]
-                match = ((shared[p] == shared[q]) & (shared[p] >= 0)).sum(1) >= MATCHES
-                p, q = p[match], q[match]
-                common = (prefix[p] == prefix[q]) & (prefix[p] >= 0)
-                first = common.argmax(1) == token >> 32  # each pair counts in one list only
-                found.append((p[first], q[first]))
+            for k in range(0, len(a), 16384):
+                p, q = x[a[k : k + 16384]], right[b[k : k + 16384]]
+                match = np.bitwise_count(marks[p] ^ marks[q]).sum(1) <= SKETCH - SKETCH_MATCHES
+                found.append((p[match], q[match]))
         a = np.concatenate([cid[p] for p, _ in found]) if found else np.zeros(0, np.int64)
         b = np.concatenate([cid[q] for _, q in found]) if found else np.zeros(0, np.int64)
         return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b)})
@@ -215,18 +243,18 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def full_sets(docs: DataFrame, cand: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """cid, hashes (sorted, little-endian unsigned 64-bit) of the classes in cand."""
-    kinds = pa.schema([("cid", pa.int64()), ("hashes", pa.binary())])
+    """cid, hashes (sorted, little-endian unsigned 64-bit), sketch of the classes in cand."""
+    kinds = pa.schema([("cid", pa.int64()), ("hashes", pa.binary()), ("sketch", pa.binary())])
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
                 own = batch.slice(lo, 256)
-                sets = [s.astype("<u8").tobytes() for s in shingle_sets([x or "" for x in own.column(1).to_pylist()])]
-                yield pa.RecordBatch.from_arrays([own.column(0), pa.array(sets, pa.binary())], schema=kinds)
+                sets = list(shingle_sets([x or "" for x in own.column(1).to_pylist()]))
+                yield pa.RecordBatch.from_arrays([own.column(0), pa.array([s.astype("<u8").tobytes() for s in sets], pa.binary()), pa.array([sketch(s) for s in sets], pa.binary())], schema=kinds)
 
     source = docs.select(F.col(id_col).cast("long").alias("cid"), F.col(text_col).alias("text"))
-    return source.join(cand.select("cid"), "cid", "left_semi").dropDuplicates(["cid"]).select("cid", "text").mapInArrow(hashes, "cid long, hashes binary")
+    return source.join(cand.select("cid"), "cid", "left_semi").dropDuplicates(["cid"]).select("cid", "text").mapInArrow(hashes, "cid long, hashes binary, sketch binary")
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -239,7 +267,13 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     sets = written(full_sets(docs, cand, id_col, text_col), "sets")
     links = written(confirmed(leader_pairs(cand), sets), "links")
     labels = component_labels(links)
-    more = written(confirmed(cross_pairs(cand, labels), sets), "links")
+    for seed in range(1, LEADER_ROUNDS):
+        more = written(confirmed(leader_pairs(cand, labels, seed), sets), "links")
+        if not more.limit(1).count():
+            break
+        links = links.union(more)
+        labels = component_labels(links)
+    more = written(confirmed(cross_pairs(cand, sets, labels), sets), "links")
     if more.limit(1).count():
         labels = component_labels(links.union(more))
     named = linkable.select("doc_id", "n_shingles", "set_key").join(names, "set_key")
