@@ -142,3 +142,21 @@ def test_sampled_walks_follow_the_distribution(spark):
     got = {r.id: r.share for r in walk.visit_frequency(w, 2).collect()}
     want = {r.id: r.mass / walk.TOTAL for r in walk.walk_distribution(arcs, frame(spark, [(0, 0)], "walk_id long, id long"), 2, (1, 1)).collect()}
     assert max(abs(got.get(k, 0) - v) for k, v in want.items()) < 0.03
+
+
+def test_shingles_of_many_documents_count(spark, tmp_path):
+    """30 copies share all; 25 more share one line with them, which over 20 documents hold."""
+    line = "this line is in all of them"
+    texts = [f"{line} and the copies go on"] * 30 + [f"{line} w{k} x{k} y{k} z{k} v{k}" for k in range(25)] + ["not a shingle of any other text", "too short", None]
+    frame(spark, list(enumerate(texts)), "doc_id long, text string").withColumn("source", F.lit("s")).write.parquet(f"{tmp_path}/documents.parquet")
+
+    def shingles(text):
+        w = (text or "").lower().strip(" ").split()
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+
+    sets = [shingles(t) for t in texts]
+    want = {(a, b): len(sets[a] & sets[b]) for a in range(len(texts)) for b in range(a + 1, len(texts)) if sets[a] & sets[b]}
+    for block in (4, 512):
+        got = graphs.shingle_pairs(spark, str(tmp_path), block=block).collect()
+        assert len(got) == len(want) == 55 * 54 // 2 and {(r.a, r.b): r.n for r in got} == want
+    assert graphs.text_graph(spark, str(tmp_path)).edges.count() == len(want)

@@ -164,6 +164,14 @@ def knn_edges(spark: SparkSession, d: str) -> DataFrame:
           f AS (SELECT s FROM s GROUP BY s HAVING count(*) BETWEEN 2 AND 20), k AS (SELECT s.* FROM s JOIN f USING (s))
           SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS n FROM k a JOIN k b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY ALL""".replace("\n", " "))
 def shared_shingle_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """Only shingles of at most 20 documents, as its SQL says; all_shingle_pairs has all."""
+    return graphs.shingle_pairs(spark, d, max_df=20).select("a", "b", "n")
+
+
+@query("""WITH w AS (SELECT doc_id, regexp_split_to_array(lower(trim(text, ' ')), '[ \\n\\t\\r]+') AS w FROM documents),
+          s AS (SELECT DISTINCT doc_id, array_to_string(w[i:i + 4], ' ') AS s FROM (SELECT doc_id, w, unnest(range(1, len(w) - 3)) AS i FROM w WHERE len(w) >= 5))
+          SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS n FROM s a JOIN s b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY ALL""".replace("\n", " "))
+def all_shingle_pairs(spark: SparkSession, d: str) -> DataFrame:
     return graphs.shingle_pairs(spark, d).select("a", "b", "n")
 
 

@@ -151,18 +151,45 @@ def knn_graph(spark: SparkSession, sf_dir: str, k: int = 10, mutual: bool = Fals
     return Graph(nodes, both.select(node_id("vector", F.col("a")).alias("src"), node_id("vector", F.col("b")).alias("dst"), "weight", F.lit("knn").alias("kind")))
 
 
-def shingle_pairs(spark: SparkSession, sf_dir: str, words: int = 5, max_df: int = 20) -> DataFrame:
-    """a, b, n: documents by the number of shingles they share, over shingles of at most max_df documents."""
+def shingle_pairs(spark: SparkSession, sf_dir: str, words: int = 5, max_df: int | None = None, block: int = 512) -> DataFrame:
+    """a, b, n: documents by the number of shingles they share; max_df leaves out shingles of more documents.
+
+    Documents with equal shingle sets are one class, and shingles held by the same classes are one
+    entry with a weight. An entry's classes meet in blocks, so that none lands in one task.
+    The output still has a row for every pair of documents with a shingle in common.
+    """
     text = F.split(F.lower(F.trim(F.coalesce("text", F.lit("")))), r"[ \n\t\r]+")
     toks = read(spark, sf_dir, "documents").select("doc_id", text.alias("w")).where(F.size("w") >= words)
-    rows = toks.select("doc_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - words + 1), lambda i: F.array_join(F.slice("w", i, F.lit(words)), " ")))).alias("s"))
-    few = rows.groupBy("s").agg(F.count(F.lit(1)).alias("df"), F.min("doc_id").alias("x")).where(F.col("df").between(2, max_df)).select("s")
-    kept = rows.join(few, "s")
-    a, b = kept.withColumnRenamed("doc_id", "a"), kept.withColumnRenamed("doc_id", "b")
-    return a.join(b, "s").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"))
-
-
-def text_graph(spark: SparkSession, sf_dir: str, words: int = 5, max_df: int = 20, min_shared: int = 3) -> Graph:
+    sets = toks.select("doc_id", F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - words + 1), lambda i: F.concat_ws(" ", *[F.get("w", i + k - 1) for k in range(words)]))).alias("s"))
+    docs = written(sets.select("doc_id", F.sha2(F.array_join(F.sort_array("s"), "\n"), 256).alias("key")), "docs")  # no shingle holds a line end
+    classes = written(docs.groupBy("key").agg(F.min("doc_id").alias("cid"), F.count(F.lit(1)).alias("copies")), "classes")
+    rows = sets.join(classes.select(F.col("cid").alias("doc_id"), "copies"), "doc_id").select(F.col("doc_id").alias("cid"), "copies", F.explode_outer("s").alias("s"))  # no set is empty; explode would push a filter on s, and with it the split, into the lambda
+    held = rows.groupBy("s").agg(F.sum("copies").alias("df"), F.count(F.lit(1)).alias("m"), *[F.bit_xor(F.xxhash64(F.lit(k), "cid")).alias(f"h{k}") for k in (1, 2)])
+    held = held.where(F.col("df") >= 2 if max_df is None else F.col("df").between(2, max_df))
+    entries = held.groupBy("m", "h1", "h2").agg(F.min("s").alias("s"), F.count(F.lit(1)).alias("n"))
+    kept = written(rows.join(entries.select("s", "m", "n"), "s"), "kept")
+
+    def blocked(df: DataFrame, total: str, own: str) -> tuple[DataFrame, DataFrame]:
+        """Both sides of a join on i, j in which each two rows of a key meet once (in both orders where i = j)."""
+        last = F.ceil(F.col(total) / block).cast("long") - 1
+        dealt = df.withColumn("own", F.pmod(F.xxhash64(own), last + 1)).withColumn("last", last)
+        left = dealt.withColumn("j", F.explode(F.sequence("own", "last"))).withColumnRenamed("own", "i")
+        right = dealt.withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), "own"))).withColumnRenamed("own", "j")
+        return left.drop("last", total), right.drop("last", total)
+
+    left, right = blocked(kept.where("m > 1").select("s", "m", "n", "cid"), "m", "cid")
+    met = left.withColumnRenamed("cid", "x").join(right.drop("n").withColumnRenamed("cid", "y"), ["s", "i", "j"]).where("i < j OR x < y")
+    between = met.groupBy(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).agg(F.sum("n").alias("n"))
+    of = docs.join(classes, "key").select("cid", "copies", "doc_id")
+    lists = of.groupBy("cid", "copies", F.pmod(F.xxhash64("doc_id"), F.ceil(F.col("copies") / block).cast("long")).alias("part")).agg(F.collect_list("doc_id").alias("ids"))
+    a, b = lists.select(F.col("cid").alias("x"), F.col("ids").alias("a")), lists.select(F.col("cid").alias("y"), F.col("ids").alias("b"))
+    across = between.join(a, "x").join(b, "y").select(F.explode("a").alias("a"), "b", "n").select("a", F.explode("b").alias("b"), "n")
+    left, right = blocked(of.where("copies > 1").join(kept.groupBy("cid").agg(F.sum("n").alias("n")), "cid"), "copies", "doc_id")
+    inside = left.withColumnRenamed("doc_id", "a").join(right.drop("n").withColumnRenamed("doc_id", "b"), ["cid", "i", "j"]).where("i < j OR a < b").select("a", "b", "n")
+    return across.unionByName(inside).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "n")
+
+
+def text_graph(spark: SparkSession, sf_dir: str, words: int = 5, max_df: int | None = None, min_shared: int = 3) -> Graph:
     pairs = once(spark, (sf_dir, f"shingles{words}-{max_df}"), lambda: shingle_pairs(spark, sf_dir, words, max_df)).where(F.col("n") >= min_shared)
     nodes = read(spark, sf_dir, "documents").select(node_id("document", F.col("doc_id")), F.lit("document").alias("kind"), F.col("source").alias("label"))
     return Graph(nodes, pairs.select(node_id("document", F.col("a")).alias("src"), node_id("document", F.col("b")).alias("dst"), F.col("n").cast("double").alias("weight"), F.lit("shingle").alias("kind")))
