@@ -54,3 +54,10 @@ def test_registry_needs_no_session():
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
     done = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; assert len(e.queries()) > 100 and e.oracle_sql()"], cwd=root, capture_output=True, text=True)
     assert done.returncode == 0, done.stderr[-500:]
+
+
+def test_threshold_study_starts_from_every_page(spark, monkeypatch):
+    from walkcluster.plans import workloads
+
+    monkeypatch.setattr(workloads, "threshold_study", lambda g, starts, *a: starts)
+    assert QUERIES["w11_threshold_defects"](spark, SMALL).count() == spark.read.parquet(f"{SMALL}/pages.parquet").count()

@@ -104,7 +104,7 @@ def w10_policy_study(spark: SparkSession, d: str) -> DataFrame:
 @query()
 def w11_threshold_defects(spark: SparkSession, d: str) -> DataFrame:
     g = link(spark, d)
-    starts = g.nodes.where("kind = 'page'").select(F.col("id").alias("walk_id"), "id").where("id % 5 = 0")
+    starts = g.nodes.where("kind = 'page'").select(F.col("id").alias("walk_id"), "id")
     return w.threshold_study(g, starts, [0.2, 0.5, 0.8], 3)
 
 
