@@ -5,6 +5,7 @@ import os
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from walkcluster.catalog import QUERIES, SQL
@@ -61,3 +62,13 @@ def test_threshold_study_starts_from_every_page(spark, monkeypatch):
 
     monkeypatch.setattr(workloads, "threshold_study", lambda g, starts, *a: starts)
     assert QUERIES["w11_threshold_defects"](spark, SMALL).count() == spark.read.parquet(f"{SMALL}/pages.parquet").count()
+
+
+def test_whole_tables_reach_the_result(spark, duck, tmp_path):
+    """Rows past the id subsets of vector_cosine and outer_customers_suppliers."""
+    vectors = spark.read.parquet(f"{SMALL}/embeddings.parquet").select("vec_id").distinct().collect()
+    assert {r.vec_id for r in QUERIES["vector_centroid_cosine"](spark, SMALL).collect()} == {r.vec_id for r in vectors}
+    spark.range(1, 401).select(F.col("id").alias("c_custkey")).write.parquet(f"{tmp_path}/customer.parquet")
+    spark.range(1, 11).select(F.col("id").alias("s_suppkey")).write.parquet(f"{tmp_path}/supplier.parquet")
+    got = QUERIES["outer_all_customers_suppliers"](spark, str(tmp_path)).collect()
+    assert {r.cust for r in got} == set(range(1, 401)) and sum(r.supp > 0 for r in got) == 10

@@ -65,6 +65,13 @@ def outer_customers_suppliers(spark: SparkSession, d: str) -> DataFrame:
     return c.join(s, F.col("c_custkey") == F.col("s_suppkey") + 50, "full").select(F.coalesce("c_custkey", F.lit(-1)).alias("cust"), F.coalesce("s_suppkey", F.lit(-1)).alias("supp"))
 
 
+@query("SELECT coalesce(c_custkey, -1) AS cust, coalesce(s_suppkey, -1) AS supp FROM customer FULL JOIN supplier ON c_custkey = s_suppkey + 50")
+def outer_all_customers_suppliers(spark: SparkSession, d: str) -> DataFrame:
+    """outer_customers_suppliers over all customers."""
+    c, s = read(spark, d, "customer"), read(spark, d, "supplier")
+    return c.join(s, F.col("c_custkey") == F.col("s_suppkey") + 50, "full").select(F.coalesce("c_custkey", F.lit(-1)).alias("cust"), F.coalesce("s_suppkey", F.lit(-1)).alias("supp"))
+
+
 @query("SELECT p_partkey FROM part WHERE p_partkey IN (SELECT l_partkey FROM lineitem WHERE l_quantity > 49)")
 def semi_ordered_parts(spark: SparkSession, d: str) -> DataFrame:
     return read(spark, d, "part").join(read(spark, d, "lineitem").where("l_quantity > 49"), F.col("p_partkey") == F.col("l_partkey"), "left_semi").select("p_partkey")
@@ -266,6 +273,19 @@ def vector_cosine(spark: SparkSession, d: str) -> DataFrame:
     return a.join(b, F.col("a") < F.col("b")).select("a", "b", F.round(dot("x", "y") / F.sqrt(dot("x", "x") * dot("y", "y")), 6).alias("cos"))
 
 
+@query("""WITH v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings),
+          x AS (SELECT label, i, avg(e[i]) AS m FROM (SELECT label, e, unnest(range(1, len(e) + 1)) AS i FROM v) GROUP BY ALL),
+          c AS (SELECT label, list(m ORDER BY i) AS c FROM x GROUP BY 1)
+          SELECT v.vec_id, c.label, round(list_cosine_similarity(v.e, c.c), 6) AS cos FROM v CROSS JOIN c""")
+def vector_centroid_cosine(spark: SparkSession, d: str) -> DataFrame:
+    """Every vector against the mean vector of every label: whole table, rows linear in the vectors."""
+    v = read(spark, d, "embeddings").select("vec_id", "label", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
+    means = v.select("label", F.posexplode("e").alias("i", "x")).groupBy("label", "i").agg(F.avg("x").alias("m"))
+    c = means.groupBy("label").agg(F.transform(F.sort_array(F.collect_list(F.struct("i", "m"))), lambda t: t["m"]).alias("c"))
+    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p * q), F.lit(0.0), lambda s, t: s + t)
+    return v.select("vec_id", "e").crossJoin(F.broadcast(c)).select("vec_id", "label", F.round(dot("e", "c") / F.sqrt(dot("e", "e") * dot("c", "c")), 6).alias("cos"))
+
+
 @query("SELECT n_name, quantile_cont(c_acctbal, 0.5) AS median, quantile_cont(c_acctbal, 0.9) AS p90 FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
 def balance_percentiles(spark: SparkSession, d: str) -> DataFrame:
     c = read(spark, d, "customer").join(F.broadcast(read(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey"))
