@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from walkcluster.llm import bpe_words, chat, embedding_dedup, exact_dedup, line_dedup, near_dedup, packing, token_files, toxicity, warc
+from walkcluster.llm import _base, bpe_words, chat, embedding_dedup, exact_dedup, line_dedup, near_dedup, packing, token_files, toxicity, warc
 from walkcluster.llm._base import fresh_path
 from walkcluster.llm.tokenizers_ import json_encoder, vocabulary_path
 
@@ -297,6 +297,64 @@ def test_near_groups_edges(spark):
     assert near_dedup.near_groups(docs(spark, [])).count() == 0
 
 
+def copies_of_one(n, seed=5):
+    rng = random.Random(seed)
+    base = [f"v{rng.randrange(400)}" for _ in range(60)]
+    rows = []
+    for i in range(n):
+        t = list(base)
+        for _ in range(rng.randint(1, 3)):
+            t[rng.randrange(60)] = f"v{rng.randrange(400)}"
+        rows.append((i, " ".join(t)))
+    return rows
+
+
+def test_near_groups_steps_are_linear(spark, monkeypatch):
+    """A group whose pairs lie on both sides of the threshold: no table of pairs outgrows its members."""
+    sizes = {}
+
+    def counted(df, name):
+        out = _base.written(df, name)
+        sizes[name] = max(sizes.get(name, 0), out.count())
+        return out
+
+    monkeypatch.setattr(near_dedup, "written", counted)
+    monkeypatch.setattr(near_dedup, "LIST_BLOCK", 100)
+    rows = copies_of_one(400)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_dedup.near_groups(docs(spark, rows)).collect()}
+    assert got == near_brute(rows)
+    assert sizes["links"] <= 5 * 400 and sizes["likely"] <= 400 and sizes["joins"] <= 400
+
+
+def test_region_confirmation_finds_all_links(spark):
+    """Without leaders the blocks alone find every link between classes (recall of that path)."""
+    rows = copies_of_one(150) + [(i + 1000, t) for i, t in near_rows(4)]
+    d = docs(spark, rows)
+    sigs = near_dedup.signatures(d).where("n_shingles > 0")
+    names = sigs.groupBy("set_key").agg(F.min("doc_id").alias("cid"))
+    cand = _base.written(near_dedup.postings(sigs.join(names, sigs["doc_id"] == names["cid"], "left_semi").select(F.col("doc_id").alias("cid"), F.col("n_shingles").alias("n"), "tokens")), "c")
+    sets = _base.written(near_dedup.full_sets(d, names.withColumn("node", F.col("cid")), "doc_id", "text"), "s")
+    comps = cand.select("cid", F.col("cid").alias("comp"))
+    likely = _base.written(near_dedup.likely_joins(cand, sets, comps), "l")
+    joins = near_dedup.joining_links(cand, sets, comps, near_dedup.component_labels(likely)).collect()
+    brute = near_brute(rows)
+    firsts = {r.cid for r in names.collect()}
+    want = {c: brute[c][1] for c in firsts if brute[c][1] != c or any(brute[x][1] == c for x in firsts if x != c)}
+    root = {}
+    find = lambda v: v if root.get(v, v) == v else find(root[v])
+    for r in joins:
+        a, b = sorted((find(r.a), find(r.b)))
+        root[b] = a
+    assert {c: find(c) for c in want} == want
+
+
+def test_near_groups_with_repeated_ids(spark):
+    """One id with two texts: both rows are there, in one component."""
+    a, b = "a b c d e f g h", "p q r s t u v w"
+    got = near_dedup.near_groups(frame(spark, [(1, a, 7, "x"), (1, b, 7, "x"), (2, b, 7, "x"), (3, a, 7, "x"), (4, a + " i", 7, None)], "doc_id long, text string, salt int, `cid.n` string")).collect()
+    assert sorted((r.doc_id, r.component_id) for r in got) == [(1, 1), (1, 1), (2, 1), (3, 1), (4, 1)]
+
+
 # 8: vectors
 
 
