@@ -181,12 +181,12 @@ class PieceEncoder:
     """Token ids of texts: cached ids for known pieces, the given encoder for new ones.
 
     encode(list of pieces) gives a list of id lists; whole(text) gives the ids of a text outside
-    the tables. The cache holds at most max_pieces pieces and starts anew when full, so a
+    the tables or with one of marks in it. The cache holds at most max_pieces pieces and starts anew when full, so a
     worker's memory stays bounded whatever the vocabulary of the corpus.
     """
 
-    def __init__(self, encode: Callable, whole: Callable, style: str, max_pieces: int = 2_000_000) -> None:
-        self.encode, self.whole, self.style, self.max_pieces = encode, whole, style, max_pieces
+    def __init__(self, encode: Callable, whole: Callable, style: str, marks: tuple[str, ...] = (), max_pieces: int = 2_000_000) -> None:
+        self.encode, self.whole, self.style, self.marks, self.max_pieces = encode, whole, style, marks, max_pieces
         self.reset()
 
     def reset(self) -> None:
@@ -264,6 +264,9 @@ class PieceEncoder:
                     yield rows[0] if len(rows) == 1 else np.concatenate(rows)
 
         for i, text in enumerate(texts):
+            if any(m in text for m in self.marks):
+                pending.append((i, []))
+                continue
             if not text.isascii():
                 cp = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
                 if cp.max() >= TABLE or (cls[cp] == FOREIGN).any():

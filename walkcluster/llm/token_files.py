@@ -5,13 +5,14 @@ all blocks share. Documents lie in ascending order of their ids; a block holds w
 documents of at least BLOCK tokens in all (one more document than fits below that).
 
 Bytes of a block: header (magic, version, precision, lanes, tokens, words, checkpoints, CRC-32
-of the tokens), final states of the lanes, checkpoints (step, word position, states), words.
+of the tokens), CRC-32 of the first part's tokens, final states of the lanes, checkpoints (step,
+word position, CRC-32 of the tokens from there to the next one, states), words.
 Token i belongs to lane i mod lanes; lanes are independent coders with 64-bit states that
 share one stream of 32-bit words. A checkpoint lets a reader start in the middle, so parts of
-one block can be decoded in parallel; the checksum of each part must hold.
+one block can be decoded in parallel; the checksum of each part must hold, and that of the block.
 
 Defined cases: a null text counts as empty; null ids come first; rows with equal ids are in
-the order of their texts; an empty table gives an empty file set; other columns are ignored.
+the order of a hash of their texts and then of the texts, so they need not share a part; an empty table gives an empty file set; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -32,7 +33,8 @@ from walkcluster.llm.tokenizers_ import json_encoder
 BITS, LANES, BLOCK, EVERY = 20, 2048, 1 << 18, 64
 _LOW = np.uint64(1 << 31)
 _HEAD = struct.Struct("<4sHHIQQII")
-_MAGIC, _VERSION = b"IRCB", 1
+_POINT = struct.Struct("<QQI")
+_MAGIC, _VERSION = b"IRCB", 2
 
 
 def normalised(counts: np.ndarray, bits: int = BITS) -> np.ndarray:
@@ -95,8 +97,10 @@ class Coder:
                 marks.append((s, count, x.copy()))
         body = b"".join(w.tobytes() for w in chunks[::-1])
         head = _HEAD.pack(_MAGIC, _VERSION, self.bits, lanes, n, count, len(marks), zlib.crc32(ids.astype("<u4").tobytes()))
-        points = b"".join(struct.pack("<QQ", s, count - k) + st.astype("<u8").tobytes() for s, k, st in marks[::-1])
-        return head + x.astype("<u8").tobytes() + points + body
+        cuts = [0, *(s * lanes for s, _, _ in marks[::-1]), n]
+        crcs = [zlib.crc32(ids[lo:hi].astype("<u4").tobytes()) for lo, hi in zip(cuts, cuts[1:])]
+        points = b"".join(_POINT.pack(s, count - k, crc) + st.astype("<u8").tobytes() for (s, k, st), crc in zip(marks[::-1], crcs[1:]))
+        return head + struct.pack("<I", crcs[0]) + x.astype("<u8").tobytes() + points + body
 
     def _run(self, x: np.ndarray, words: np.ndarray, at: int, n: int, lanes: int) -> np.ndarray:
         out = np.zeros(n, np.uint32)
@@ -123,19 +127,22 @@ class Coder:
         if magic != _MAGIC or version != _VERSION:
             raise ValueError("not a block of this format")
         at = _HEAD.size
-        entries = [(0, 0, np.frombuffer(block, "<u8", lanes, at))]
-        at += 8 * lanes
+        entries = [(0, 0, struct.unpack_from("<I", block, at)[0], np.frombuffer(block, "<u8", lanes, at + 4))]
+        at += 4 + 8 * lanes
         for _ in range(marks):
-            s, k = struct.unpack_from("<QQ", block, at)
-            entries.append((s, k, np.frombuffer(block, "<u8", lanes, at + 16)))
-            at += 16 + 8 * lanes
+            s, k, part = _POINT.unpack_from(block, at)
+            entries.append((s, k, part, np.frombuffer(block, "<u8", lanes, at + _POINT.size)))
+            at += _POINT.size + 8 * lanes
         return {"bits": bits, "lanes": lanes, "n": n, "crc": crc, "entries": entries, "words": np.frombuffer(block, "<u4", count, at).astype(np.uint64)}
 
     def decode_part(self, b: dict, k: int) -> np.ndarray:
-        """Tokens from checkpoint k to the next one."""
-        s, at, states = b["entries"][k]
+        """Tokens from checkpoint k to the next one, held against their checksum."""
+        s, at, crc, states = b["entries"][k]
         end = b["entries"][k + 1][0] * b["lanes"] if k + 1 < len(b["entries"]) else b["n"]
-        return self._run(states.astype(np.uint64).copy(), b["words"], at, end - s * b["lanes"], b["lanes"])
+        ids = self._run(states.astype(np.uint64).copy(), b["words"], at, end - s * b["lanes"], b["lanes"])
+        if zlib.crc32(ids.astype("<u4").tobytes()) != crc:
+            raise ValueError("checksum of a part does not hold")
+        return ids
 
     def decode(self, block: bytes) -> np.ndarray:
         b = self.open(block)
@@ -207,8 +214,9 @@ def write_token_files(docs: DataFrame, path: str, vocabulary: str = "byte_bpe_50
         if docs_:
             yield flush()
 
-    ordered = source.repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.col("text").asc_nulls_first())
-    blocks = ordered.mapInArrow(encode, "part int, block int, part_start long, n_tokens long, doc_ids array<long>, lengths array<long>, payload binary")
+    by = [F.col("doc_id").asc_nulls_first(), F.col("hash").asc()]
+    ordered = source.withColumn("hash", F.xxhash64("text")).repartitionByRange(*by).sortWithinPartitions(*by, F.col("text").asc_nulls_first())
+    blocks = ordered.select("doc_id", "text").mapInArrow(encode, "part int, block int, part_start long, n_tokens long, doc_ids array<long>, lengths array<long>, payload binary")
     blocks.write.option("compression", "none").parquet(f"{path}/blocks")
 
 

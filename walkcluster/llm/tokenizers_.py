@@ -26,14 +26,16 @@ def vocabulary_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-def json_encoder(name: str, style: str) -> PieceEncoder:
+def json_encoder(name: str, style: str, literal: bool = True) -> PieceEncoder:
     """Ids as the tokenizers library gives them without special tokens.
 
     style says how the file's pre-tokenizer splits: 'spaces' (a piece keeps one leading space)
     or 'words' (lower case, white space dropped). Every new piece is encoded by the library,
-    and texts with unusual characters are encoded by it whole.
+    and texts with unusual characters are encoded by it whole. literal says how a special token's
+    string in a text is read: as ordinary text (the use that the files' description shows, so
+    that no text can forge an end of document), or else as that token.
     """
-    key = (name, style)
+    key = (name, style, literal)
     if key not in _encoders:
         import os
 
@@ -41,14 +43,14 @@ def json_encoder(name: str, style: str) -> PieceEncoder:
         from tokenizers import Tokenizer
 
         t = Tokenizer.from_file(vocabulary_path(name))
-        t.encode_special_tokens = True
+        t.encode_special_tokens = literal
 
         letters, model = byte_letters(), t.model
 
         def encode(pieces: list[str]) -> list[list[int]]:
             return [[x.id for x in model.tokenize(p.encode("utf-8", "surrogatepass").decode("latin-1").translate(letters))] for p in pieces]
 
-        _encoders[key] = PieceEncoder(encode, lambda text: t.encode(text, add_special_tokens=False).ids, style)
+        _encoders[key] = PieceEncoder(encode, lambda text: t.encode(text, add_special_tokens=False).ids, style, () if literal else tuple(x.content for x in t.get_added_tokens_decoder().values()))
     return _encoders[key]
 
 
