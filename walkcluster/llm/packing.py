@@ -3,13 +3,13 @@
 Three capacities bound each sequence: tokens, documents (pieces) and attention cost (the sum
 of squared piece lengths). Pieces are placed longest first; among the open sequences with
 room in every capacity, the one with the smallest weighted norm of what would remain
-(score='norm') or the largest weighted dot product of the piece's and the sequence's filled
-shares (score='dot') takes the piece. Pieces of one length are alike and sequences with the
+(score='norm') or the largest weighted dot product of the piece's needs and the sequence's
+residuals (score='dot'), all as shares of the limits, takes the piece. Pieces of one length are alike and sequences with the
 same residuals are alike, so the search runs over distinct residuals, not over sequences.
 
-Rows are dealt to shards by a hash; a shard is packed alone and loses less than one sequence
-against packing all at once. Shards hold about rows_per_shard documents each, so their
-number grows with the input and none grows.
+Rows are dealt to shards by a hash of all that describes a piece; a shard is packed alone and
+loses less than one sequence against packing all at once. Shards hold about rows_per_shard
+documents each, so their number grows with the input and none grows.
 
 Defined cases: a null text counts as empty (it still holds the end id); an empty table gives
 an empty result; repeated rows are packed each; other columns are ignored.
@@ -43,6 +43,11 @@ class Capacity:
     weights: tuple[float, float, float] = (1.0, 0.25, 0.25)
     score: str = "norm"
 
+    @classmethod
+    def implied(cls, tokens: int = 2048) -> Capacity:
+        """All three dimensions live, with limits on documents and cost that the one on tokens implies: they choose but never refuse."""
+        return cls(tokens, tokens, tokens * tokens)
+
 
 def best_fit(lengths: np.ndarray, cap: Capacity) -> tuple[np.ndarray, np.ndarray]:
     """For each length (at most cap.tokens): its sequence number and its offset there."""
@@ -69,7 +74,7 @@ def best_fit(lengths: np.ndarray, cap: Capacity) -> tuple[np.ndarray, np.ndarray
         fits = states[(states >= item).all(1)] if len(states) else states
         if len(fits):
             rest = fits - item
-            worth = (weight * rest.astype(float) ** 2).sum(1) if cap.score == "norm" else -(weight * item * (full - fits)).sum(1)
+            worth = (weight * rest.astype(float) ** 2).sum(1) if cap.score == "norm" else -(weight * item * fits).sum(1)
             fits = fits[np.lexsort((*fits.T[::-1], worth))]
         for state in fits:
             if done == count:
@@ -137,13 +142,13 @@ def pack(pieces: DataFrame, cap: Capacity, shards: int = 1) -> DataFrame:
         return table.drop_columns(["shard"]).append_column("sequence_id", pa.array(seq + (shard << 40))).append_column("offset", pa.array(off))
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pieces.schema)
-    dealt = pieces.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece", "start"), F.lit(shards)))
+    dealt = pieces.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece", "start", "length", "ids_crc32"), F.lit(shards)))
     return dealt.groupBy("shard").applyInArrow(place, f"{fields}, sequence_id long, offset long")
 
 
 def pack_documents(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", end_id: int = 0, cap: Capacity = Capacity(), rows_per_shard: int = 100_000) -> DataFrame:
     """Tokenise documents, cut only those longer than a sequence, and pack all pieces."""
-    shards = max(1, docs.count() // rows_per_shard)
+    shards = max(1, -(-docs.count() // rows_per_shard))
     return pack(pieces(docs, vocabulary, end_id, cap.tokens), cap, shards)
 
 

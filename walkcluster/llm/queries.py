@@ -37,7 +37,7 @@ def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=0, cap=packing.Capacity(tokens=2048))
+    return packing.pack_documents(table(spark, sf_dir, "documents"), "word_bpe_49k.json", end_id=0, cap=packing.Capacity.implied(2048))
 
 
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
