@@ -2,7 +2,8 @@
 
 Pages become lines (block tags and line ends separate them, other tags go, scripts and styles
 go). For each host the pages that contain a line are divided by the host's pages; lines
-above the ratio are dropped from that host's pages. A host can have at most
+above the ratio are dropped from that host's pages, unless fewer than MIN_HOLDING pages hold
+them (a line of one page repeats nowhere, whatever the ratio). A host can have at most
 (mean lines of a page / ratio) such lines, so each host's list is small whatever its size, and
 hosts reach their pages salted, so a hot host spreads over all tasks. All of it is
 DataFrame functions.
@@ -19,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-RATIO, MIN_PAGES, SALTS = 0.3, 3, 64
+RATIO, MIN_PAGES, MIN_HOLDING, SALTS = 0.3, 3, 2, 64
 #: Patterns for both Java and RE2.
 DROP = [r"(?is)<script[^>]*>.*?</script>", r"(?is)<style[^>]*>.*?</style>", r"(?s)<!--.*?-->"]
 BREAK = r"(?i)</?(?:p|div|br|li|ul|ol|nav|h[1-6]|tr|table|header|footer|title|body|head|html|section|article|aside|main|blockquote|pre|form)(?:[ /][^>]*)?>"
@@ -43,19 +44,19 @@ def host_of(url: Column) -> Column:
     return F.lower(F.regexp_extract(F.coalesce(url, F.lit("")), HOST, 1))
 
 
-def boilerplate_lines(lines: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGES) -> DataFrame:
+def boilerplate_lines(lines: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGES, min_holding: int = MIN_HOLDING) -> DataFrame:
     """host, dropped (the lines over the ratio) from rows of host, lines."""
     totals = lines.groupBy("host").agg(F.count(F.lit(1)).alias("pages"))
     each = lines.select("host", F.explode(F.array_distinct("lines")).alias("line"))
-    holding = each.groupBy("host", "line").agg(F.count(F.lit(1)).alias("holding")).where(F.col("holding") > 1)
+    holding = each.groupBy("host", "line").agg(F.count(F.lit(1)).alias("holding")).where(F.col("holding") >= min_holding)
     over = holding.join(totals.where(F.col("pages") >= min_pages), "host").where(F.col("holding") > F.lit(ratio) * F.col("pages"))
     return over.groupBy("host").agg(F.collect_list("line").alias("dropped"))
 
 
-def site_lines(pages: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGES, salts: int = SALTS) -> DataFrame:
+def site_lines(pages: DataFrame, ratio: float = RATIO, min_pages: int = MIN_PAGES, min_holding: int = MIN_HOLDING, salts: int = SALTS) -> DataFrame:
     """One row per page: page_id, host, n_lines, n_dropped, text (the lines that stay)."""
     lines = pages.select(F.col("page_id"), host_of(F.col("url")).alias("host"), html_lines(F.col("html")).alias("lines"))
-    found = boilerplate_lines(lines.select("host", "lines"), ratio, min_pages)
+    found = boilerplate_lines(lines.select("host", "lines"), ratio, min_pages, min_holding)
     found = found.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     salted = lines.withColumn("salt", F.pmod(F.xxhash64("page_id"), F.lit(salts)).cast("int"))
     both = salted.join(found, ["host", "salt"], "left")
@@ -84,7 +85,7 @@ SQL = f"""
     WITH l AS (SELECT page_id, lower(regexp_extract(coalesce(url, ''), '{HOST}', 1)) AS host, {_sql_lines()} AS lines FROM pages),
     t AS (SELECT host, count(*) AS pages FROM l GROUP BY host),
     e AS (SELECT host, unnest(list_distinct(lines)) AS line FROM l),
-    h AS (SELECT host, line, count(*) AS holding FROM e GROUP BY host, line HAVING count(*) > 1),
+    h AS (SELECT host, line, count(*) AS holding FROM e GROUP BY host, line HAVING count(*) >= {MIN_HOLDING}),
     o AS (SELECT h.host, list(line) AS dropped FROM h JOIN t USING (host) WHERE pages >= {MIN_PAGES} AND holding > {RATIO} * pages GROUP BY h.host),
     k AS (SELECT page_id, l.host, lines, CASE WHEN dropped IS NULL THEN lines ELSE list_filter(lines, lambda s: NOT list_contains(dropped, s)) END AS kept
           FROM l LEFT JOIN o ON l.host = o.host)
