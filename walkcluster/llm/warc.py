@@ -45,7 +45,7 @@ def with_types(pages: DataFrame, id_col: str, payload_col: str, min_revisit: int
     url = F.col("url").cast("string") if "url" in pages.columns else F.lit(None).cast("string")
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), url.alias("url"), F.coalesce(F.col(payload_col), F.lit("")).alias("payload"))
     size, sha1, both = F.octet_length("payload").cast("long"), F.sha1("payload"), F.concat(F.unhex(F.sha1("payload")), F.unhex(F.sha2("payload", 256)))
-    salt = F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)).cast("int")
+    salt = F.pmod(F.xxhash64("page_id"), F.lit(salts)).cast("int")
     keyed = rows.select("page_id", salt.alias("salt"), size.alias("size"), both.alias("key")).where(F.col("size") >= min_revisit)
     per_salt = keyed.groupBy("key", "salt").agg(F.max("page_id").alias("top"), F.count(F.lit(1)).alias("n"))
     merged = per_salt.groupBy("key").agg(F.max("top").alias("top"), F.sum("n").alias("n")).where("n > 1")
@@ -57,8 +57,11 @@ def with_types(pages: DataFrame, id_col: str, payload_col: str, min_revisit: int
     return typed.select("page_id", "url", "payload", "size", "sha1", F.when(first, "response").otherwise("revisit").alias("record_type"), F.when(~first, F.col("top")).alias("refers_to"))
 
 
-def _uri(page: int | None, archive: int, number: int) -> str:
-    return f"urn:page:{page}" if page is not None else f"urn:row:{archive}-{number}"
+def _uri(page: int | None, sha1: str, named: bool, archive: int, number: int) -> str:
+    """Records that others may refer to are named by id and payload, the rest by their place; so no two share a name."""
+    if page is None:
+        return f"urn:row:{archive}-{number}"
+    return f"urn:page:{page}:{sha1}" if named else f"urn:page:{page}:{archive}-{number}"
 
 
 def record_chunks(page: int | None, url: str | None, payload: memoryview, size: int, sha1: str, kind: str, refers_to: int | None, uri: str) -> Iterator[tuple[bytes, str]]:
@@ -73,7 +76,7 @@ def record_chunks(page: int | None, url: str | None, payload: memoryview, size:
     if kind == "revisit":
         head.append(b"WARC-Profile: " + _PROFILE.encode())
         if refers_to is not None:
-            head += [f"WARC-Refers-To: <{_uri(refers_to, 0, 0)}>".encode(), b"X-Refers-To-Page: " + str(refers_to).encode()]
+            head += [f"WARC-Refers-To: <{_uri(refers_to, sha1, True, 0, 0)}>".encode(), b"X-Refers-To-Page: " + str(refers_to).encode()]
         payload = memoryview(b"")
     head += [b"Content-Type: text/html; charset=utf-8", b"Content-Length: " + str(len(payload)).encode()]
     h = hashlib.sha1()
@@ -98,7 +101,7 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", payload
             for r in range(batch.num_rows):
                 page, url, payload, size, sha1, kind, refers = (batch.column(c)[r] for c in range(7))
                 view = memoryview(payload.as_buffer() or b"")
-                uri = _uri(page.as_py(), archive, number)
+                uri = _uri(page.as_py(), sha1.as_py(), kind.as_py() == "response" and size.as_py() >= min_revisit, archive, number)
                 for k, (data, sofar) in enumerate(record_chunks(page.as_py(), url.as_py(), view, size.as_py(), sha1.as_py(), kind.as_py(), refers.as_py(), uri)):
                     out.append((archive, number, uri, k, data, sofar))
                     held += len(data)
