@@ -37,8 +37,10 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one if it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir; a local one if it is unset and Spark runs in one process."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not root and not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not root:
         root = f"file://{tempfile.gettempdir()}/walkcluster-shared-{os.getpid()}"
         atexit.register(shutil.rmtree, root.removeprefix("file://"), ignore_errors=True)

@@ -26,4 +26,5 @@ def component_labels(links: DataFrame) -> DataFrame:
         labels = new.select("v", "label")
         labels._wc_path = new._wc_path
         if not changed:
+            drop_written(both)
             return labels

@@ -429,6 +429,6 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs that near_groups keeps, with all their columns."""
+    """The rows of docs whose ids near_groups keeps, with all their columns; repeated rows of such an id all stay."""
     keep = near_groups(docs, id_col, text_col).where("kept").select(F.col("doc_id").alias("__keep")).distinct()
-    return docs.join(keep, docs[id_col].eqNullSafe(keep["__keep"]), "left_semi").select(*docs.columns)
+    return docs.join(keep, F.col(id_col).eqNullSafe(keep["__keep"]), "left_semi")
