@@ -29,7 +29,7 @@ def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of the documents that are left, packed into sequences of at most 2048 tokens."""
-    return packing.pack_documents(docs, "word_bpe_49k.json", end_id=0, cap=packing.Capacity(tokens=2048))
+    return packing.pack_documents(docs, "word_bpe_49k.json", end_id=0, cap=packing.Capacity.implied(2048))
 
 
 STAGES = [
