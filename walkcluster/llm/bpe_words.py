@@ -3,14 +3,15 @@
 Each input partition is read in blocks of whole documents. A block turns its pre-tokens into
 positions in its own list of distinct ones, so the exploded (document, position, pre-token)
 rows travel as one packed column of numbers. The distinct pre-tokens of all blocks are dealt
-by hash into buckets; a bucket encodes each of its pre-tokens once, however many blocks hold
-it, and sends the ids back. Blocks then put the ids of their documents together by position.
-Decoding joins ids with the table of token bytes, which has at most one row per vocabulary
-entry.
+by hash into buckets (a row for each block and bucket that it has pre-tokens in). A task
+streams the rows of a bucket, encodes each of the bucket's pre-tokens once, however many blocks
+hold it, and sends the ids back; it holds one row and the bucket's distinct pre-tokens.
+Blocks then put the ids of their documents together by position. Decoding joins ids with the
+table of token bytes, which has at most one row per vocabulary entry.
 
 Blocks are named by input partition and number, and both passes over the input carry a
-digest of the block's content, so input whose partitions differ between two reads (which
-files and written tables do not) is an error and not a wrong result.
+digest of the block's content. Files and written tables have the same partitions at each
+read; input that comes out of a shuffle need not, so it is written to the shared folder first.
 
 Defined cases: a null text counts as empty; an empty table gives an empty result; repeated
 rows give a row each; other columns are ignored.
@@ -19,6 +20,7 @@ rows give a row each; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -30,11 +32,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from walkcluster.llm import _vec
-from walkcluster.llm._base import partitions, ship
+from walkcluster.llm._base import partitions, ship, written
 from walkcluster.llm.tokenizers_ import rank_table
 
 #: Characters of a block; one longer document makes a block of its own.
-BLOCK_CHARS = 8_000_000
+BLOCK_CHARS = 4_000_000
 #: White space as the rank files' library understands it.
 _SPACES = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 _state: dict = {}
@@ -93,30 +95,30 @@ def _plain(text: str) -> bool:
     return bool(cp.max() < _vec.TABLE and not (_vec.tables()["cls"][cp] == _vec.FOREIGN).any())
 
 
-def _block(texts: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
-    """Distinct pre-tokens, the position of each pre-token among them, and counts by text."""
+def _block(texts: list[str]) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct pre-tokens by falling frequency, their keys, the position of each pre-token among them, and counts by text."""
     keys: list[np.ndarray] = []
+    spelled: list = []  # how to spell each part's pre-tokens
     counts = np.zeros(len(texts), np.int64)
-    known, words = {}, []
+    run: list[int] = []
+    held = 0
 
-    def learn(own: np.ndarray, spell) -> None:
-        new, where = np.unique(own, return_index=True)
-        for k, i in zip(new.tolist(), where.tolist()):
-            if k not in known:
-                known[k] = len(words)
-                words.append(spell(i))
+    def take(own: np.ndarray, spell) -> None:
+        keys.append(own)
+        spelled.append(spell)
 
-    run: list[int] = []
+    def plain(parts: list[str]) -> np.ndarray:
+        own, n, (joined, begin, end) = _split(parts)
+        take(own, lambda i: joined[begin[i] : end[i]])
+        return n
 
     def flush() -> None:
+        nonlocal held
         if run:
-            own, n, (joined, begin, end) = _split([texts[i] for i in run])
-            learn(own, lambda i: joined[begin[i] : end[i]])
-            keys.append(own)
-            counts[run] = n
+            counts[run] = plain([texts[i] for i in run])
             run.clear()
+        held = 0
 
-    held = 0
     for i, text in enumerate(texts):
         if not text:
             continue
@@ -125,31 +127,29 @@ def _block(texts: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
             if len(parts) == 1:
                 run.append(i)
                 held += len(text)
-                if held < _vec.WINDOW // 2:
-                    continue
-                flush()
-                held = 0
+                if held >= _vec.WINDOW // 2:
+                    flush()
                 continue
             flush()
-            held = 0
             for p in parts:
-                own, n, (joined, begin, end) = _split([p])
-                learn(own, lambda i, j=joined, b=begin, e=end: j[b[i] : e[i]])
-                keys.append(own)
-                counts[i] += n[0]
+                counts[i] += plain([p])[0]
         else:
             flush()
-            held = 0
             found = _pattern().findall(text)
             own = np.array([int.from_bytes(hashlib.blake2b(w.encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little") | 1 for w in found], np.uint64)
-            learn(own, found.__getitem__)
-            keys.append(own)
+            take(own, found.__getitem__)
             counts[i] = len(found)
     flush()
     flat = np.concatenate(keys) if keys else np.zeros(0, np.uint64)
-    names, back = np.unique(flat, return_inverse=True)
-    at = np.fromiter((known[k] for k in names.tolist()), np.int64, len(names))
-    return words, at[back], counts
+    names, where, back, often = np.unique(flat, return_index=True, return_inverse=True, return_counts=True)
+    order = np.lexsort((names, -often))  # frequent ones first, so that most positions are small
+    rank = np.empty(len(order), np.int64)
+    rank[order] = np.arange(len(order))
+    ends = np.cumsum([len(k) for k in keys])
+    part = np.searchsorted(ends, where[order], side="right")
+    within = where[order] - (ends - [len(k) for k in keys])[part] if len(order) else order
+    words = [spelled[k](i).encode("utf-8", "surrogatepass") for k, i in zip(part.tolist(), within.tolist())]
+    return words, names[order], rank[back], counts
 
 
 def _packed(x: np.ndarray) -> bytes:
@@ -163,10 +163,6 @@ def _unpacked(b: bytes) -> np.ndarray:
     return np.ascontiguousarray(raw.reshape(4, -1).T).view("<u4").ravel()
 
 
-def _bucket(word: bytes, buckets: int) -> int:
-    return zlib.crc32(word) % buckets
-
-
 def _blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[str, list, tuple]]:
     part, number, ids, texts, held = TaskContext.get().partitionId(), 0, [], [], 0
     for batch in batches:
@@ -177,28 +173,20 @@ def _blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[str, list, tupl
                 texts.append(text or "")
                 held += len(text or "")
                 if held >= BLOCK_CHARS:
-                    yield f"{part}-{number}", ids, _ranked(texts)
+                    yield f"{part}-{number}", ids, _block(texts)
                     number, ids, texts, held = number + 1, [], [], 0
     if ids:
-        yield f"{part}-{number}", ids, _ranked(texts)
+        yield f"{part}-{number}", ids, _block(texts)
 
 
-def _ranked(texts: list[str]) -> tuple[list[bytes], np.ndarray, np.ndarray]:
-    """_block with the distinct pre-tokens by falling frequency, so that most positions are small."""
-    words, at, counts = _block(texts)
-    often = np.bincount(at, minlength=len(words))
-    names = [w.encode("utf-8", "surrogatepass") for w in words]
-    order = np.array(sorted(range(len(words)), key=lambda i: (-often[i], names[i])), np.int64)
-    rank = np.empty(len(words), np.int64)
-    rank[order] = np.arange(len(words))
-    return [names[i] for i in order.tolist()], rank[at] if len(words) else at, counts
+def _digest(keys: np.ndarray) -> bytes:
+    return hashlib.blake2b(keys.tobytes(), digest_size=16).digest()
 
 
-def _digest(words: list[bytes]) -> bytes:
-    h = hashlib.blake2b(digest_size=16)
-    for w in words:
-        h.update(len(w).to_bytes(4, "little") + w)
-    return h.digest()
+def _same_at_each_read(source: DataFrame) -> DataFrame:
+    """source, written first if a shuffle or a cache deals its rows."""
+    plan = source._jdf.queryExecution().executedPlan().toString()
+    return written(source, "source") if re.search("Exchange|InMemoryTableScan|ExistingRDD", plan) else source
 
 
 def encode_documents(docs: DataFrame, ranks: str = "byte_bpe_multi_50k.tiktoken", id_col: str = "doc_id", text_col: str = "text", buckets: int | None = None) -> DataFrame:
@@ -206,47 +194,48 @@ def encode_documents(docs: DataFrame, ranks: str = "byte_bpe_multi_50k.tiktoken"
     spark = docs.sparkSession
     ship(spark)
     buckets = buckets or 2 * partitions(spark)
-    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    source = _same_at_each_read(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")))
 
     def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = pa.schema([("bucket", pa.int32()), ("block", pa.string()), ("words", pa.binary())])
-        for name, _, (own, _, _) in _blocks(batches):
-            dealt: list[list[bytes]] = [[] for _ in range(buckets)]
-            for w in own:
-                dealt[_bucket(w, buckets)].append(w)
-            full = [k for k in range(buckets) if dealt[k]]
-            blobs = [zstandard.compress(np.array([len(w) for w in dealt[k]], "<u4").tobytes() + b"".join(dealt[k]), 3) for k in full]
-            sizes = [len(dealt[k]).to_bytes(4, "little") for k in full]
-            yield pa.RecordBatch.from_pydict({"bucket": full, "block": [name] * len(full), "words": [a + b for a, b in zip(sizes, blobs)]}, kinds)
-
-    def known(table: pa.Table) -> pa.Table:
+        for name, _, (own, keys, _, _) in _blocks(batches):
+            to = (keys % np.uint64(buckets)).astype(np.int64)
+            order = np.argsort(to, kind="stable")
+            full, first = np.unique(to[order], return_index=True)
+            rows = []
+            for at in np.split(order, first[1:]) if len(full) else []:
+                dealt = [own[i] for i in at.tolist()]
+                rows.append(len(dealt).to_bytes(4, "little") + zstandard.compress(np.array([len(w) for w in dealt], "<u4").tobytes() + b"".join(dealt), 3))
+            yield pa.RecordBatch.from_pydict({"bucket": full.astype(np.int32), "block": [name] * len(full), "words": rows}, kinds)
+
+    def known(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = _encoding(ranks)
+        kinds = pa.schema([("block", pa.string()), ("bucket", pa.int32()), ("ids", pa.binary())])
         ids: dict[bytes, bytes] = {}
-        out: dict[str, list] = {"block": [], "bucket": [], "ids": []}
-        for k in range(table.num_rows):
-            blob = table.column("words")[k].as_py()
-            n, raw = int.from_bytes(blob[:4], "little"), zstandard.decompress(blob[4:])
-            ends = np.cumsum(np.frombuffer(raw, "<u4", n).astype(np.int64)) + 4 * n
-            got, lo = [], 4 * n
-            for hi in ends.tolist():
-                w = raw[lo:hi]
-                lo = hi
-                if w not in ids:
-                    ids[w] = np.array(enc.encode_ordinary(w.decode("utf-8", "surrogatepass")), "<u4").tobytes()
-                got.append(ids[w])
-            flat = np.frombuffer(b"".join(got), "<u4")
-            sizes = np.array([len(x) // 4 for x in got], "<u4")
-            a = _packed(sizes)
-            out["block"].append(table.column("block")[k].as_py())
-            out["bucket"].append(table.column("bucket")[k].as_py())
-            out["ids"].append(len(a).to_bytes(4, "little") + a + _packed(flat))
-        return pa.Table.from_pydict(out, pa.schema([("block", pa.string()), ("bucket", pa.int32()), ("ids", pa.binary())]))
+        at = None
+        for batch in batches:
+            for bucket, block, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                if bucket != at:
+                    ids, at = {}, bucket
+                blob = blob.as_py()
+                n, raw = int.from_bytes(blob[:4], "little"), zstandard.decompress(blob[4:])
+                ends = np.cumsum(np.frombuffer(raw, "<u4", n).astype(np.int64)) + 4 * n
+                got, lo = [], 4 * n
+                for hi in ends.tolist():
+                    w = raw[lo:hi]
+                    lo = hi
+                    if w not in ids:
+                        ids[w] = np.array(enc.encode_ordinary(w.decode("utf-8", "surrogatepass")), "<u4").tobytes()
+                    got.append(ids[w])
+                flat = np.frombuffer(b"".join(got), "<u4")
+                sizes = _packed(np.array([len(x) // 4 for x in got], "<u4"))
+                yield pa.RecordBatch.from_pydict({"block": [block], "bucket": [bucket], "ids": [len(sizes).to_bytes(4, "little") + sizes + _packed(flat)]}, kinds)
 
     def positions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = pa.schema([("block", pa.string()), ("doc_ids", pa.list_(pa.int64())), ("counts", pa.list_(pa.int64())), ("at", pa.binary()), ("owners", pa.binary()), ("digest", pa.binary())])
-        for name, ids, (own, at, counts) in _blocks(batches):
-            owners = np.array([_bucket(w, buckets) for w in own], "<u4")
-            row = {"block": [name], "doc_ids": [ids], "counts": [counts], "at": [_packed(at)], "owners": [_packed(owners)], "digest": [_digest(own)]}
+        for name, ids, (_, keys, at, counts) in _blocks(batches):
+            owners = keys % np.uint64(buckets)
+            row = {"block": [name], "doc_ids": [ids], "counts": [counts], "at": [_packed(at)], "owners": [_packed(owners)], "digest": [_digest(keys)]}
             yield pa.RecordBatch.from_pydict(row, kinds)
 
     def together(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -276,7 +265,8 @@ def encode_documents(docs: DataFrame, ranks: str = "byte_bpe_multi_50k.tiktoken"
                 out["ids"].append(_vec.ragged(pool, off[own], size[own]).astype("<u4").tobytes())
         return pa.Table.from_pydict(out, pa.schema([("doc_id", pa.int64()), ("ids", pa.binary())]))
 
-    encoded = source.mapInArrow(words, "bucket int, block string, words binary").groupBy("bucket").applyInArrow(known, "block string, bucket int, ids binary")
+    dealt = source.mapInArrow(words, "bucket int, block string, words binary").repartition("bucket").sortWithinPartitions("bucket")
+    encoded = dealt.mapInArrow(known, "block string, bucket int, ids binary")
     placed = source.mapInArrow(positions, "block string, doc_ids array<long>, counts array<long>, at binary, owners binary, digest binary")
     return placed.groupBy("block").cogroup(encoded.groupBy("block")).applyInArrow(together, "doc_id long, ids binary")
 
