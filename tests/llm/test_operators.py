@@ -95,6 +95,18 @@ def test_large_payload_becomes_chunks():
         r.feed(memoryview(b"changed" + parts[1][0][7:]), parts[1][1])
 
 
+def test_record_ids_are_unique(spark):
+    pages = frame(spark, [(1, "u", "small"), (1, "u", "small"), (1, "u", "b" * 2000), (1, "v", "b" * 2000), (1, "v", "c" * 2000), (None, "v", None), (None, "v", None)], "page_id long, url string, html string")
+    path = fresh_path(spark, "warc-test")
+    warc.write_archives(pages, path)
+    got = warc.read_archives(spark, path).collect()
+    assert len({r.record_id for r in got}) == 7
+    named = {r.record_id for r in got if r.record_type == "response"}
+    heads = [bytes(r.data).decode() for r in spark.read.parquet(path).where("chunk_no = 0").collect()]
+    refers = [h.split("WARC-Refers-To: <")[1].split(">")[0] for h in heads if "WARC-Refers-To:" in h]
+    assert len(refers) == 1 and set(refers) <= named
+
+
 def test_empty_archive(spark):
     assert warc.archive_round_trip(frame(spark, [], "page_id long, url string, html string")).count() == 0
 
@@ -133,6 +145,28 @@ def test_toxicity_without_both_classes(spark):
     assert toxicity.drop_toxic(d, m).count() == 2 and toxicity.drop_toxic(d, m).columns == d.columns
 
 
+def test_toxicity_scores_equal_brute_force(spark):
+    rows = toxic_rows(300, 2)
+    d, lab = docs(spark, [(i, t) for i, t, _ in rows] + [(1000, "x" * 3), (1001, None)]), frame(spark, [(i, y) for i, _, y in rows], "doc_id long, toxic int")
+    m = toxicity.fit(d, lab)
+    weight = dict(zip(m.buckets.tolist(), m.weights.tolist()))
+    table, big = toxicity._vec.tables()["r"], 1 << 64
+
+    def brute(text):
+        seen = set()
+        r = [int(table[ord(c) % len(table)]) for c in text.lower()]
+        for n in toxicity.NGRAMS:
+            for k in range(len(r) - n + 1):
+                h = r[k]
+                for x in r[k + 1 : k + n]:
+                    h = (h * int(toxicity._STEP) + x) % big
+                seen.add(((h ^ (h >> 32)) * 0x9E3779B97F4A7C15 % big) >> (64 - toxicity.HASH_BITS))
+        return 1 / (1 + np.exp(-(m.intercept + sum(weight.get(b, 0) for b in seen))))
+
+    text = {r.doc_id: r.text or "" for r in d.collect()}
+    assert len(weight) > 10 and all(abs(r.score - brute(text[r.doc_id])) < 1e-9 for r in toxicity.score(d, m).collect())
+
+
 # 3: token files
 
 
@@ -157,6 +191,29 @@ def test_damaged_block_is_noticed():
         c.decode(bytes(raw))
 
 
+def test_damaged_part_is_noticed_alone():
+    ids = np.random.default_rng(4).integers(0, 50, 4000).astype(np.uint32)
+    c = token_files.Coder(token_files.normalised(np.bincount(ids)))
+    raw = bytearray(c.encode(ids, lanes=16, every=50))
+    raw[-5] ^= 1  # the last words belong to the last part
+    b = c.open(bytes(raw))
+    assert len(b["entries"]) == 5 and (np.concatenate([c.decode_part(b, k) for k in range(4)]) == ids[: 16 * 200]).all()
+    with pytest.raises((ValueError, IndexError)):
+        c.decode_part(b, 4)
+
+
+@pytest.mark.parametrize("literal", [True, False])
+def test_strings_of_special_tokens(literal):
+    from tokenizers import Tokenizer
+
+    texts = ["plain", "a <|endoftext|> b", "<|startoftext|>", "é <|endoftext|>", "<|endof", ""]
+    for name, style in (("byte_bpe_50k.json", "spaces"), ("word_bpe_49k.json", "words")):
+        t = Tokenizer.from_file(vocabulary_path(name))
+        t.encode_special_tokens = literal
+        got = [x.tolist() for x in json_encoder(name, style, literal).texts(texts)]
+        assert got == [t.encode(x, add_special_tokens=False).ids for x in texts]
+
+
 def test_frequencies_add_up():
     f = token_files.normalised(np.array([10**9, 1, 0, 1, 5] + [1] * 40000))
     assert f.sum() == 1 << 20 and f[2] == 0 and (f[[1, 3, 4]] >= 1).all()
@@ -194,6 +251,43 @@ def test_packing_respects_every_capacity(cap):
         assert seq.max() + 1 <= int(sizes.sum() / 64 * 1.05) + 1
 
 
+def test_dot_product_takes_residuals():
+    """Of two open sequences the one with more of what the piece needs takes it, and by norm the fuller one."""
+    sizes = np.array([60, 50, 4])
+    assert packing.best_fit(sizes, packing.Capacity(64, score="dot"))[0].tolist() == [0, 1, 1]
+    assert packing.best_fit(sizes, packing.Capacity(64))[0].tolist() == [0, 1, 0]
+
+
+def test_implied_limits_add_no_sequence():
+    sizes = np.random.default_rng(3).integers(1, 200, 3000) ** 2 % 2048 + 1
+    one, three = packing.Capacity(2048), packing.Capacity.implied(2048)
+    assert packing.best_fit(sizes, three)[0].max() <= packing.best_fit(sizes, one)[0].max() + 1
+    assert None not in (three.documents, three.attention_cost)
+
+
+def test_packed_pieces_equal_the_library(spark):
+    """Every piece of every document and the places, against ids from the library itself."""
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(vocabulary_path("word_bpe_49k.json"))
+    t.encode_special_tokens = True
+    rows = [*HARD, (11, "word next " * 4000), (12, "q " * 2047)]
+    want = {}
+    for i, text in rows:
+        ids = t.encode(text or "", add_special_tokens=False).ids + [0]
+        for n, k in enumerate(range(0, len(ids), 2048)):
+            want[i, n] = (k, len(ids[k : k + 2048]), zlib.crc32(np.array(ids[k : k + 2048], "<u4").tobytes()))
+    got = packing.pack_documents(docs(spark, rows), cap=packing.Capacity.implied(2048)).collect()
+    assert {(r.doc_id, r.piece): (r.start, r.length, r.ids_crc32) for r in got} == want and len(got) == len(want)
+    per = {}
+    for r in got:
+        per.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for own in per.values():
+        ends = np.cumsum([n for _, n in sorted(own)])
+        assert ends[-1] <= 2048 and [o for o, _ in sorted(own)] == [0, *ends[:-1].tolist()]
+    assert len(per) <= -(-sum(r.length for r in got) // 2048) + 1
+
+
 def test_pack_documents(spark):
     d = docs(spark, [*HARD, (11, "word " * 5000)])
     rows = packing.pack_documents(d).collect()
@@ -221,6 +315,13 @@ def test_site_lines(spark):
     assert line_dedup.site_lines(frame(spark, [], "page_id long, url string, html string")).count() == 0
 
 
+def test_lines_of_one_page_stay(spark):
+    rows = [(i, "http://a/", f"<p>Menu</p><p>own {i}</p><p>own {i}</p>") for i in range(3)]
+    d = frame(spark, rows, "page_id long, url string, html string")
+    assert {r.text for r in line_dedup.site_lines(d).collect()} == {f"own {i}\nown {i}" for i in range(3)}
+    assert {r.text for r in line_dedup.site_lines(d, min_holding=1).collect()} == {""}
+
+
 # 6: exact copies
 
 
@@ -362,12 +463,12 @@ def test_vector_groups(spark):
     rng = np.random.default_rng(6)
     base = rng.normal(size=(40, 16))
     rows = [(i, (base[i % 40] + (rng.normal(size=16) * 0.12 if i >= 40 else 0)).tolist()) for i in range(200)]
-    rows += [(300, None), (301, [0.0] * 16), (302, [float("nan")] + [1.0] * 15), (303, [None] + [1.0] * 15), (304, [1.0, 2.0]), (305, rows[0][1]), (306, [2 * x for x in rows[0][1]]), (None, rows[0][1])]
+    rows += [(300, None), (308, []), (5, None), (301, [0.0] * 16), (302, [float("nan")] + [1.0] * 15), (303, [None] + [1.0] * 15), (304, [1.0, 2.0]), (305, rows[0][1]), (306, [2 * x for x in rows[0][1]]), (None, rows[0][1]), (309, [2.0, 4.0])]
     df = frame(spark, rows, "vec_id long, embedding array<double>")
     want_links, root = {}, {}
-    ok = [(i, np.array(v)) for i, v in rows if i is not None and v is not None and len(v) == 16 and None not in v and np.isfinite(v).all() and any(v)]
+    ok = [(i, np.array(v)) for i, v in rows if i is not None and v and None not in v and np.isfinite(v).all() and any(v)]
     for i, v in ok:
-        near = [j for j, u in ok if j != i and v @ u / np.linalg.norm(v) / np.linalg.norm(u) >= 0.9]
+        near = [j for j, u in ok if j != i and len(u) == len(v) and v @ u / np.linalg.norm(v) / np.linalg.norm(u) >= 0.9]
         want_links[i] = near
     for i in want_links:
         seen, todo = {i}, [i]
@@ -377,15 +478,17 @@ def test_vector_groups(spark):
                     seen.add(j)
                     todo.append(j)
         root[i] = min(seen)
-    usable = embedding_dedup.valid_vectors(df, "vec_id", "embedding").where(F.size("vector") == 16)
+    usable = embedding_dedup.unit_vectors(df).where("vec_id IS NOT NULL AND vector IS NOT NULL")
     classes, found = embedding_dedup.vector_links(usable, 0.9, cell_rows=20, block=16)  # many cells and blocks
     per = {}
     for r in found.collect():
         per[r.cid] = per.get(r.cid, 0) + r.links
     copies = {r.cid: r.copies for r in classes.collect()}
     assert all(per.get(c, 0) + copies[c] - 1 == len(want_links[c]) for c in copies)
-    got = {r.vec_id: r for r in embedding_dedup.vector_groups(df).collect() if r.vec_id is not None}
-    assert len(got) == 207
+    found = embedding_dedup.vector_groups(df.withColumns({"key": F.lit("x"), "salt": F.lit(1), "a.b": F.lit(2)})).collect()
+    assert len(found) == len(rows) and sorted(r.n_links for r in found if r.vec_id == 5) == [0, len(want_links[5])]  # a repeated id, once without a vector
+    got = {r.vec_id: r for r in sorted(found, key=lambda r: r.n_links) if r.vec_id is not None}
+    assert len(got) == 209
     assert all(got[i].n_links == len(want_links.get(i, [])) and got[i].component_id == root.get(i, i) for i in got)
     assert embedding_dedup.vector_groups(frame(spark, [], "vec_id long, embedding array<double>")).count() == 0
 
@@ -397,6 +500,9 @@ def test_chat(spark):
     rows = [(1, 0, "user", "hi"), (2, 0, "user", "hi"), (2, 1, "bot", "yo"), (3, 0, "user", "hi"), (3, 1, "bot", "yo"), (4, 0, "user", "hi"), (4, 1, "bot", "no"), (5, 0, None, None), (None, 0, "user", "alone")]
     got = {r.conv_id: r for r in chat.collapsed(frame(spark, rows, "conv_id long, turn long, role string, text string")).collect()}
     assert set(got) == {2, 4, 5, None} and got[2].copies == 2 and got[2].rendered == "<|user|>\nhi\n\n<|bot|>\nyo" and got[5].rendered == "<||>\n"
+    rows += [(None, 3, "user", "hi"), (None, 0, "user", "alone"), (None, 1, "user", "alone"), (7, 0, "user", "alone"), (4, 0, "user", "hi")]
+    got = sorted((str(r.conv_id), r.copies, r.n_turns) for r in chat.collapsed(frame(spark, rows, "conv_id long, turn long, role string, text string")).collect())
+    assert got == [("2", 2, 2), ("4", 1, 3), ("5", 1, 1), ("7", 4, 1)]  # null ids: conversations of one turn each
     assert chat.collapsed(frame(spark, [], "conv_id long, turn long, role string, text string")).count() == 0
 
 
@@ -412,3 +518,61 @@ def test_bpe_words(spark, monkeypatch):
         assert rows[i].n_tokens == len(ids) and rows[i].ids_sha256 == hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest()
         assert rows[i].decoded_sha256 == hashlib.sha256((text or "").encode()).hexdigest()
     assert bpe_words.encoding_digest(docs(spark, [])).count() == 0
+
+
+def test_bpe_of_shuffled_input(spark, monkeypatch):
+    monkeypatch.setattr(bpe_words, "BLOCK_CHARS", 300)
+    rows = [*HARD, *((i, t) for i, t in near_rows(9) if i > 10), (11, "again"), (11, "again")]
+    d = docs(spark, rows).repartition(5, F.rand(3))
+    enc = bpe_words._encoding("byte_bpe_multi_50k.tiktoken")
+    want = sorted((i, hashlib.sha256(np.array(enc.encode_ordinary(t or ""), "<u4").tobytes()).hexdigest()) for i, t in rows)
+    assert sorted((r.doc_id, r.ids_sha256) for r in bpe_words.encoding_digest(d).collect()) == want
+
+
+# all: nulls, repeated rows, empty tables, clashing columns
+
+CLASH = ["salt", "digest", "content", "token", "host", "shard", "label", "key", "cid", "comp", "hash", "vector", "prefix", "n", "a.b", "doc id"]
+
+
+def widened(df):
+    for c in CLASH:
+        df = df.withColumn(c, F.lit(None).cast("string"))
+    return df
+
+
+TEXTS = [(1, "one two three four five six"), (1, "one two three four five six"), (None, None), (None, "one two three four five six"), (2, ""), (3, "word " * 9000), (4, "é\x00 <p>x</p>")]
+
+
+@pytest.mark.parametrize("name", ["toxicity", "token_files", "packing", "exact", "near", "bpe"])
+def test_documents_of_any_kind(spark, name):
+    labels = frame(spark, [(1, 0, 1), (2, 0, None), (None, 0, 0), (3, None, 0)], "doc_id long, quality int, toxic int")
+    run = {
+        "toxicity": lambda d: toxicity.score(d, toxicity.fit(d, widened(labels))),
+        "token_files": token_files.token_file_digest,
+        "packing": lambda d: packing.pack_documents(d, cap=packing.Capacity.implied(2048)),
+        "exact": exact_dedup.exact_groups,
+        "near": near_dedup.near_groups,
+        "bpe": bpe_words.encoding_digest,
+    }[name]
+    plain, wide = docs(spark, TEXTS), widened(docs(spark, TEXTS))
+    a, b = (sorted(map(repr, run(d).drop("sequence_id", "offset").collect())) for d in (plain, wide))
+    assert a == b and len(a) >= len(TEXTS)
+    assert run(widened(docs(spark, []))).count() == 0
+
+
+def test_stages_of_any_kind(spark):
+    wide = widened(docs(spark, TEXTS))
+    for keep in (lambda d: toxicity.drop_toxic(d, toxicity.fit(d, frame(spark, [], "doc_id long, toxic int"))), exact_dedup.drop_exact_copies, near_dedup.drop_near_copies):
+        left = keep(wide)
+        assert left.columns == wide.columns and 0 < left.count() <= len(TEXTS)
+        assert keep(wide.limit(0)).count() == 0
+
+
+def test_pages_turns_and_vectors_of_any_kind(spark):
+    pages = frame(spark, [(1, "http://a/", "<p>x"), (1, "http://a/", "<p>x"), (None, None, None), (2, "http://a/", "y" * 300_000)], "page_id long, url string, html string")
+    turns = frame(spark, [(1, 0, "u", "t"), (1, 0, "u", "t"), (None, None, None, None), (2, None, "u", "z" * 300_000)], "conv_id long, turn long, role string, text string")
+    vectors = frame(spark, [(1, [1.0, 0.0]), (1, [1.0, 0.0]), (None, None), (None, [1.0, 0.0]), (2, [])], "vec_id long, embedding array<float>")
+    for run, df, n in ((warc.archive_round_trip, pages, 4), (line_dedup.site_lines, pages, 4), (chat.collapsed, turns, 3), (embedding_dedup.vector_groups, vectors, 5)):
+        a, b = (sorted(map(repr, run(d).collect())) for d in (df, widened(df)))
+        assert a == b and len(a) == n
+        assert run(widened(df).limit(0)).count() == 0
