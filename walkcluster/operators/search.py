@@ -10,8 +10,9 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from walkcluster.model import Graph
-from walkcluster.operators.summary import superedges
-from walkcluster.session import written
+from walkcluster.operators.measures import arc_degrees
+from walkcluster.operators.summary import cluster_store, store_part, superedges
+from walkcluster.session import drop_written, written
 
 SPLIT = r"[^a-z0-9#_]+"
 #: Ids of closed clusters in a mixed graph: this plus the cluster's id.
@@ -58,7 +59,9 @@ def relax(arcs: DataFrame, sources: DataFrame, hops: int) -> DataFrame:
     best = sources.select("query_id", "word_no", "id", F.lit(0.0).alias("dist"), F.col("id").alias("parent"))
     for _ in range(hops):
         sent = best.join(arcs, F.col("id") == F.col("src")).select("query_id", "word_no", F.col("dst").alias("id"), (F.col("dist") + F.col("weight")).alias("dist"), F.col("src").alias("parent"))
-        best = best.unionByName(sent).groupBy("query_id", "word_no", "id").agg(F.min(F.struct("dist", "parent")).alias("b")).select("query_id", "word_no", "id", "b.dist", "b.parent")
+        new = written(best.unionByName(sent).groupBy("query_id", "word_no", "id").agg(F.min(F.struct("dist", "parent")).alias("b")).select("query_id", "word_no", "id", "b.dist", "b.parent"), "reached")  # read twice by the next hop
+        drop_written(best)
+        best = new
     return best
 
 
@@ -88,61 +91,77 @@ def answer_trees(g: Graph, index: DataFrame, queries: list[Query], k: int = 10,
     return legs.groupBy("query_id", "rank", "root", "cost").agg(F.sort_array(F.collect_list(F.struct("word_no", F.col("at").alias("leaf"), "path"))).alias("paths"))
 
 
-def _mixed(arcs: DataFrame, opened: DataFrame) -> DataFrame:
-    """query_id, src, dst, weight: opened clusters by their nodes, closed ones as one node each.
+def _mixed(raw: DataFrame, opened: DataFrame) -> DataFrame:
+    """query_id, src, dst, weight of the arcs that touch an opened cluster; closed clusters are one node each.
 
-    arcs: src, dst, weight, csrc, cdst. opened: query_id, cluster_id. A closed cluster costs nothing
-    inside and its arcs keep their least weight, so no distance is overestimated.
+    raw: query_id, src, dst, weight, cdst of the opened clusters' arcs. A closed cluster costs
+    nothing inside and its arcs keep their least weight, so no distance is overestimated.
     """
-    per = arcs.crossJoin(F.broadcast(opened.select("query_id").distinct()))
-    a = opened.select("query_id", F.col("cluster_id").alias("csrc"), F.lit(True).alias("oa"))
-    b = opened.select("query_id", F.col("cluster_id").alias("cdst"), F.lit(True).alias("ob"))
-    rows = per.join(a, ["query_id", "csrc"], "left").join(b, ["query_id", "cdst"], "left")
-    src = F.when(F.col("oa"), F.col("src")).otherwise(F.col("csrc") + CLOSED)
-    dst = F.when(F.col("ob"), F.col("dst")).otherwise(F.col("cdst") + CLOSED)
-    return rows.select("query_id", src.alias("src"), dst.alias("dst"), "weight").where("src <> dst").groupBy("query_id", "src", "dst").agg(F.min("weight").alias("weight"))
-
-
-def _relax_mixed(arcs: DataFrame, sources: DataFrame, hops: int) -> DataFrame:
-    """Distances with a closed cluster of the best path (its id plus 1, or 0 for none); real paths win ties."""
-    inside = lambda c: F.when(F.col(c) >= CLOSED, F.col(c) - CLOSED + 1).otherwise(F.lit(0))
+    known = raw.join(opened.select("query_id", F.col("cluster_id").alias("cdst"), F.lit(True).alias("o")), ["query_id", "cdst"], "left")
+    real = known.where("o").select("query_id", "src", "dst", "weight")
+    shut = known.where("o IS NULL").groupBy("query_id", "src", (F.col("cdst") + CLOSED).alias("dst")).agg(F.min("weight").alias("weight"))
+    return real.unionByName(shut).unionByName(shut.select("query_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "weight"))
+
+
+def _relax_mixed(summary: DataFrame, arcs: DataFrame | None, opened: DataFrame, sources: DataFrame, hops: int) -> DataFrame:
+    """Distances with the closed clusters of the best path; paths with fewer of them win ties."""
+    inside = lambda c: F.when(F.col(c) >= CLOSED, F.array(F.col(c) - CLOSED)).otherwise(F.array().cast("array<bigint>"))
     best = sources.select("query_id", "word_no", "id", F.lit(0.0).alias("dist"), inside("id").alias("closed")).distinct()
     for _ in range(hops):
-        sent = best.join(arcs, (best["id"] == arcs["src"]) & (best["query_id"] == arcs["query_id"])).select(best["query_id"], "word_no", F.col("dst").alias("id"), (F.col("dist") + F.col("weight")).alias("dist"), F.greatest("closed", inside("dst")).alias("closed"))
-        best = best.unionByName(sent).groupBy("query_id", "word_no", "id").agg(F.min(F.struct("dist", "closed")).alias("b")).select("query_id", "word_no", "id", "b.dist", "b.closed")
+        over = best.where(F.col("id") >= CLOSED).join(summary, F.col("id") - CLOSED == F.col("csrc")).join(opened.select("query_id", F.col("cluster_id").alias("cdst")), ["query_id", "cdst"], "left_anti")
+        sent = over.select("query_id", "word_no", (F.col("cdst") + CLOSED).alias("id"), (F.col("dist") + F.col("weight")).alias("dist"), F.array_union("closed", F.array("cdst")).alias("closed"))
+        if arcs is not None:
+            real = best.join(arcs, (best["id"] == arcs["src"]) & (best["query_id"] == arcs["query_id"])).select(best["query_id"], "word_no", F.col("dst").alias("id"), (F.col("dist") + F.col("weight")).alias("dist"), F.array_union("closed", inside("dst")).alias("closed"))
+            sent = sent.unionByName(real)
+        new = best.unionByName(sent).groupBy("query_id", "word_no", "id").agg(F.min(F.struct("dist", F.size("closed").alias("n"), "closed")).alias("b")).select("query_id", "word_no", "id", "b.dist", "b.closed")
+        new = written(new, "reached")  # read twice by the next hop
+        drop_written(best)
+        best = new
     return best
 
 
-def connect_summary(g: Graph, c: DataFrame, index: DataFrame, queries: list[Query], k: int = 10, hops: int = 4, max_rounds: int = 60) -> tuple[DataFrame, DataFrame]:
+def connect_summary(g: Graph, c: DataFrame, index: DataFrame, queries: list[Query], k: int = 10, hops: int = 4, store: str | None = None) -> tuple[DataFrame, DataFrame]:
     """The answers of connect_full from the summary graph, opening clusters only when the search meets them.
 
-    Returns the answers and the touches (query_id, touch_no, cluster_id). A candidate
-    whose cost could still be among the k best and that stands on a closed cluster makes that
-    cluster open; when none is left, the k best are final.
+    Returns the answers and the touches (query_id, touch_no, cluster_id). A candidate whose cost
+    could still be among the k best and whose paths cross closed clusters makes these open (the 2k cheapest in the first round, twice as many in each further one, so the rounds are few
+    however many clusters there are); when none is left, the k best are final. Only the summary
+    and the opened clusters' buckets of the store are read; each round opens a cluster of every
+    query that goes on, so it ends. store: a path of cluster_store, made if None.
     """
     spark = g.edges.sparkSession
+    store = store or cluster_store(g, c)
     words = query_table(spark, queries)
-    a, b = c.select(F.col("id").alias("src"), F.col("cluster_id").alias("csrc")), c.select(F.col("id").alias("dst"), F.col("cluster_id").alias("cdst"))
-    arcs = written(g.arcs().join(a, "src").join(b, "dst").select("src", "dst", "weight", "csrc", "cdst"), "arcs")
+    summary = spark.read.parquet(f"{store}/summary")
     hits = written(keyword_nodes(index, words).join(c, "id"), "hits")
     nobody = words.select("query_id").distinct().withColumn("cluster_id", F.lit(-1).cast("long"))
     opened = written(nobody.withColumn("touch_no", F.lit(0)), "opened")
     need = words.groupBy("query_id").agg(F.count(F.lit(1)).alias("need"))
-    for r in range(1, max_rounds + 1):
+    raw = arcs = None
+    turn = 0
+    while True:
+        turn += 1
         now = opened.select("query_id", "cluster_id")
+        if raw is not None:
+            arcs = written(_mixed(raw, now), "mixed")
         sources = hits.join(now.withColumn("o", F.lit(True)), ["query_id", "cluster_id"], "left").select("query_id", "word_no", F.when(F.col("o"), F.col("id")).otherwise(F.col("cluster_id") + CLOSED).alias("id")).distinct()
-        reached = _relax_mixed(_mixed(arcs, now), sources, hops)
-        full = written(reached.groupBy("query_id", "id").agg(F.sum("dist").alias("cost"), F.count(F.lit(1)).alias("got"), F.max("closed").alias("closed")).join(F.broadcast(need), "query_id").where("got = need"), "candidates")
-        real = full.where(F.col("closed") == 0).withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("cost", "id")).cast("long"))
+        reached = _relax_mixed(summary, arcs, now, sources, hops)
+        full = written(reached.groupBy("query_id", "id").agg(F.sum("dist").alias("cost"), F.count(F.lit(1)).alias("got"), F.array_distinct(F.flatten(F.collect_list("closed"))).alias("closed")).join(F.broadcast(need), "query_id").where("got = need"), "candidates")
+        drop_written(reached)
+        if arcs is not None:
+            drop_written(arcs)
+        real = full.where("size(closed) = 0").withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("cost", "id")).cast("long"))
         last = real.where(F.col("rank") == k).select("query_id", F.col("cost").alias("kth"))
-        open_next = full.where("closed <> 0").join(last, "query_id", "left").where("kth IS NULL OR cost <= kth").select("query_id", (F.col("closed") - 1).alias("cluster_id"), "cost")
+        open_next = full.where("size(closed) > 0").join(last, "query_id", "left").where("kth IS NULL OR cost <= kth").select("query_id", F.explode("closed").alias("cluster_id"), "cost")
         cheap = Window.partitionBy("query_id").orderBy("cost", "cluster_id")
-        more = written(open_next.groupBy("query_id", "cluster_id").agg(F.min("cost").alias("cost")).withColumn("n", F.row_number().over(cheap)).where(F.col("n") <= 2 * k).select("query_id", "cluster_id", F.lit(r).alias("touch_no")), "more")
+        more = written(open_next.groupBy("query_id", "cluster_id").agg(F.min("cost").alias("cost")).withColumn("n", F.row_number().over(cheap)).where(F.col("n") <= 2**turn * k).select("query_id", "cluster_id", F.lit(turn).alias("touch_no")), "more")
         if not more.limit(1).count():
             answers = real.where(F.col("rank") <= k).select("query_id", "rank", F.col("id").alias("root"), "cost")
             return answers, opened.where("cluster_id >= 0")
+        drop_written(full)
         opened = written(opened.unionByName(more), "opened")
-    raise RuntimeError("the search did not settle")
+        part = written(store_part(spark, store, more.select("query_id", "cluster_id")).select("query_id", "src", "dst", "weight", F.col("dst_cluster").alias("cdst")), "part")
+        raw = part if raw is None else raw.unionByName(part)
 
 
 def activation(arcs: DataFrame, deg: DataFrame, sources: DataFrame, hops: int, decay: tuple[int, int] = (1, 2)) -> DataFrame:
@@ -167,31 +186,30 @@ def _near_answers(score: DataFrame, nodes: DataFrame, queries: list[Query], k: i
 
 def near_full(g: Graph, index: DataFrame, queries: list[Query], k: int = 10, hops: int = 3) -> DataFrame:
     """query_id, rank, id, score: the nodes of the wanted kind with the most activation."""
-    from walkcluster.operators.measures import arc_degrees
-
     words = query_table(g.edges.sparkSession, queries)
     arcs = g.arcs().select("src", "dst")
     return _near_answers(activation(arcs, arc_degrees(arcs), keyword_nodes(index, words), hops), g.nodes, queries, k)
 
 
-def near_summary(g: Graph, c: DataFrame, index: DataFrame, queries: list[Query], k: int = 10, hops: int = 3, decay: tuple[int, int] = (1, 2)) -> tuple[DataFrame, DataFrame]:
-    """near_full's answers while only the clusters that hold active nodes are opened; with the touches."""
-    from walkcluster.operators.measures import arc_degrees
+def near_summary(g: Graph, c: DataFrame, index: DataFrame, queries: list[Query], k: int = 10, hops: int = 3, decay: tuple[int, int] = (1, 2), store: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """near_full's answers while only the clusters that hold active nodes are opened; with the touches.
 
+    Arcs come from the opened clusters' buckets of the store alone (a path of cluster_store, made if
+    None). All arcs of a node lie in its cluster, so its degree is known once that is open.
+    """
+    spark = g.edges.sparkSession
+    store = store or cluster_store(g, c)
     p, q = decay
-    words = query_table(g.edges.sparkSession, queries)
-    arcs = g.arcs().select("src", "dst").join(c.withColumnRenamed("id", "src"), "src")
-    deg = arc_degrees(g.arcs())
-    now = keyword_nodes(index, words).groupBy("query_id", "id").agg((F.count(F.lit(1)) * (1 << 40)).alias("act"))
-    score, touched = now, None
+    words = query_table(spark, queries)
+    now = written(keyword_nodes(index, words).groupBy("query_id", "id").agg((F.count(F.lit(1)) * (1 << 40)).alias("act")).join(c, "id").select("query_id", "id", "cluster_id", "act"), "active")
+    score, touched = now.select("query_id", "id", "act"), None
     for h in range(hops):
-        met = now.join(c, "id").select("query_id", "cluster_id", F.lit(h).alias("touch_no")).distinct()
+        met = now.select("query_id", "cluster_id", F.lit(h).alias("touch_no")).distinct()
         touched = met if touched is None else touched.unionByName(met)
-        seen = met.select("query_id", "cluster_id")
-        share = now.join(deg, "id").join(c, "id").select("query_id", "cluster_id", F.col("id").alias("src"), F.expr(f"(act * {p} div {q}) div deg").alias("share"))
-        own = share.join(seen, ["query_id", "cluster_id"], "left_semi")
-        now = own.join(arcs, ["cluster_id", "src"]).groupBy("query_id", F.col("dst").alias("id")).agg(F.sum("share").alias("act")).where("act > 0")
-        score = score.unionByName(now)
+        arcs = store_part(spark, store, met.select("cluster_id").distinct()).select("src", "dst", "dst_cluster")
+        share = now.join(arc_degrees(arcs), "id").select("query_id", F.col("id").alias("src"), F.expr(f"(act * {p} div {q}) div deg").alias("share"))
+        now = written(share.join(arcs, "src").groupBy("query_id", F.col("dst").alias("id"), F.col("dst_cluster").alias("cluster_id")).agg(F.sum("share").alias("act")).where("act > 0"), "active")
+        score = score.unionByName(now.select("query_id", "id", "act"))
     first = touched.groupBy("query_id", "cluster_id").agg(F.min("touch_no").alias("touch_no"))
     return _near_answers(score.groupBy("query_id", "id").agg(F.sum("act").alias("score")), g.nodes, queries, k), first
 

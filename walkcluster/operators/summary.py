@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walkcluster.model import Graph
+from walkcluster.session import fresh_path
 
 
 def superedges(g: Graph, c: DataFrame) -> DataFrame:
@@ -52,18 +53,36 @@ def abandoned_nodes(g: Graph, c: DataFrame) -> DataFrame:
 
 
 def write_cluster_store(g: Graph, c: DataFrame, path: str, buckets: int = 16) -> None:
-    """Nodes and arcs laid out by cluster: opening a cluster reads one bucket and the row groups that hold it."""
+    """Nodes and arcs laid out by cluster, and the summary graph's arcs (both directions).
+
+    Opening a cluster reads one bucket and the row groups that hold it.
+    """
     bucket = F.pmod(F.xxhash64("cluster_id"), F.lit(buckets)).cast("int")
     nodes = g.nodes.join(c, "id").withColumn("bucket", bucket)
     arcs = g.arcs().join(c.withColumnRenamed("id", "src"), "src").join(c.select(F.col("id").alias("dst"), F.col("cluster_id").alias("dst_cluster")), "dst").withColumn("bucket", bucket)
     for name, df in (("nodes", nodes), ("arcs", arcs)):
         df.repartition("bucket").sortWithinPartitions("bucket", "cluster_id").write.partitionBy("bucket").parquet(f"{path}/{name}")
+    e = superedges(g, c)
+    both = e.select("csrc", "cdst", F.col("min_weight").alias("weight")).unionByName(e.select(F.col("cdst").alias("csrc"), F.col("csrc").alias("cdst"), F.col("min_weight").alias("weight")))
+    both.write.parquet(f"{path}/summary")
     g.edges.sparkSession.createDataFrame([(buckets,)], "buckets int").coalesce(1).write.parquet(f"{path}/manifest")
 
 
+def cluster_store(g: Graph, c: DataFrame, buckets: int = 16) -> str:
+    """The path of a new store of g under the clustering c in the shared folder."""
+    path = fresh_path(g.edges.sparkSession, "store")
+    write_cluster_store(g, c, path, buckets)
+    return path
+
+
+def store_part(spark: SparkSession, path: str, ids: DataFrame, what: str = "arcs") -> DataFrame:
+    """The arcs or nodes of the clusters in ids (cluster_id, with any other columns), from their buckets only."""
+    buckets = spark.read.parquet(f"{path}/manifest").first().buckets
+    wanted = [r.b for r in ids.select(F.pmod(F.xxhash64("cluster_id"), F.lit(buckets)).cast("int").alias("b")).distinct().collect()]  # at most `buckets` rows
+    return spark.read.parquet(f"{path}/{what}").where(F.col("bucket").isin(wanted)).drop("bucket").join(ids, "cluster_id")
+
+
 def open_clusters(spark: SparkSession, path: str, ids: list[int], what: str = "arcs") -> DataFrame:
     """The arcs or nodes of some clusters; ids is a caller's short list."""
-    buckets = spark.read.parquet(f"{path}/manifest").first().buckets
     rows = spark.createDataFrame([(i,) for i in ids], "cluster_id long")
-    wanted = [r.b for r in rows.select(F.pmod(F.xxhash64("cluster_id"), F.lit(buckets)).cast("int").alias("b")).distinct().collect()]
-    return spark.read.parquet(f"{path}/{what}").where(F.col("bucket").isin(wanted) & F.col("cluster_id").isin(ids)).drop("bucket")
+    return store_part(spark, path, rows, what).where(F.col("cluster_id").isin(ids))

@@ -51,12 +51,14 @@ def query_misses(g: Graph, index: DataFrame, clusterings: dict[str, DataFrame],
     """Cache misses of near and connection queries by clustering."""
     out = None
     for name, c in clusterings.items():
+        store = summary.cluster_store(g, c)
         for what, queries in (("near", near), ("connection", connect)):
             if not queries:
                 continue
             run = search.near_summary if what == "near" else search.connect_summary
-            _, touches = run(g, c, index, queries, k, hops)
-            row = search.cache_misses(touches).select(F.lit(name).alias("method"), F.lit(what).alias("kind"), "query_id", "misses")
+            _, touches = run(g, c, index, queries, k, hops, store=store)
+            asked = search.query_table(g.edges.sparkSession, queries).select("query_id").distinct()
+            row = asked.join(search.cache_misses(touches), "query_id", "left").select(F.lit(name).alias("method"), F.lit(what).alias("kind"), "query_id", F.coalesce("misses", F.lit(0)).alias("misses"))
             out = row if out is None else out.unionByName(row)
     return out
 

@@ -9,8 +9,9 @@ from walkcluster.functions import udfs
 from walkcluster.kernels.example_queries import CONNECTION, NEAR
 from walkcluster.model import Graph
 from walkcluster.operators import baselines, search
+from walkcluster.operators.summary import cluster_store
 from walkcluster.queries.graph import LINK, link, link_cover
-from walkcluster.session import fresh_path, once
+from walkcluster.session import fresh_path, once, written
 from walkcluster.sources import files, graphs
 from walkcluster.streaming import edges as st
 
@@ -31,26 +32,32 @@ def query(sql: str | None = None):
 # Search
 
 
-def small_graph(spark: SparkSession, d: str) -> Graph:
-    """Relations without the lines: region, nation, customer, supplier, orders."""
-    return graphs.stored(spark, d, "small", lambda s, x: graphs.tuple_graph(s, x, ["region", "nation", "customer", "supplier", "orders"]))
+def tuples(spark: SparkSession, d: str) -> Graph:
+    """The tuple graph of all seven relations."""
+    return graphs.stored(spark, d, "tuples", graphs.tuple_graph)
 
 
-def small_index(spark: SparkSession, d: str) -> DataFrame:
-    return once(spark, (d, "small-index"), lambda: search.keyword_index(small_graph(spark, d).nodes, "label"))
+def tuple_index(spark: SparkSession, d: str) -> DataFrame:
+    return once(spark, (d, "tuple-index"), lambda: search.keyword_index(graphs.tuple_texts(spark, d), "text"))
 
 
-def small_clusters(spark: SparkSession, d: str) -> DataFrame:
-    return once(spark, (d, "small-schema"), lambda: baselines.schema_clusters(small_graph(spark, d)))
+def tuple_schema(spark: SparkSession, d: str) -> DataFrame:
+    return once(spark, (d, "tuple-schema"), lambda: baselines.schema_clusters(tuples(spark, d)))
 
 
-_SMALL = """
+_TUPLES = """
+    li AS (SELECT l_orderkey, l_partkey, l_suppkey, l_orderkey * 100 + row_number() OVER (PARTITION BY l_orderkey ORDER BY l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS k FROM lineitem),
     se AS (SELECT 1000000000000 + n_regionkey AS a, 2000000000000 + n_nationkey AS b FROM nation UNION ALL SELECT 2000000000000 + c_nationkey, 3000000000000 + c_custkey FROM customer
-           UNION ALL SELECT 2000000000000 + s_nationkey, 4000000000000 + s_suppkey FROM supplier UNION ALL SELECT 3000000000000 + o_custkey, 6000000000000 + o_orderkey FROM orders),
+           UNION ALL SELECT 2000000000000 + s_nationkey, 4000000000000 + s_suppkey FROM supplier UNION ALL SELECT 3000000000000 + o_custkey, 6000000000000 + o_orderkey FROM orders
+           UNION ALL SELECT 6000000000000 + l_orderkey, 7000000000000 + k FROM li UNION ALL SELECT 5000000000000 + l_partkey, 7000000000000 + k FROM li UNION ALL SELECT 4000000000000 + l_suppkey, 7000000000000 + k FROM li),
     arcs AS (SELECT a AS src, b AS dst FROM se UNION ALL SELECT b, a FROM se),
-    nd AS (SELECT 1000000000000 + r_regionkey AS id, 'region' AS kind, r_name AS label FROM region UNION ALL SELECT 2000000000000 + n_nationkey, 'nation', n_name FROM nation UNION ALL SELECT 3000000000000 + c_custkey, 'customer', c_name FROM customer
-           UNION ALL SELECT 4000000000000 + s_suppkey, 'supplier', s_name FROM supplier UNION ALL SELECT 6000000000000 + o_orderkey, 'orders', o_orderpriority FROM orders),
-    post AS (SELECT DISTINCT word, id FROM (SELECT id, unnest(regexp_split_to_array(lower(label), '[^a-z0-9#_]+')) AS word FROM nd) WHERE word <> '')
+    nd AS (SELECT 1000000000000 + r_regionkey AS id, 'region' AS kind, r_name AS label FROM region UNION ALL SELECT 2000000000000 + n_nationkey, 'nation', n_name FROM nation
+           UNION ALL SELECT 3000000000000 + c_custkey, 'customer', concat_ws(' ', c_name, c_mktsegment) FROM customer UNION ALL SELECT 4000000000000 + s_suppkey, 'supplier', s_name FROM supplier
+           UNION ALL SELECT 5000000000000 + p_partkey, 'part', concat_ws(' ', p_name, p_brand, p_type) FROM part UNION ALL SELECT 6000000000000 + o_orderkey, 'orders', o_orderpriority FROM orders
+           UNION ALL SELECT 7000000000000 + k, 'lineitem', '' FROM li),
+    post AS (SELECT DISTINCT word, id FROM (SELECT id, unnest(regexp_split_to_array(lower(label), '[^a-z0-9#_]+')) AS word FROM nd) WHERE word <> ''),
+    sc AS (SELECT id, id AS cluster_id FROM nd WHERE kind NOT IN ('orders', 'lineitem') UNION ALL SELECT 6000000000000 + o_orderkey, 3000000000000 + o_custkey FROM orders
+           UNION ALL SELECT 7000000000000 + k, 3000000000000 + o_custkey FROM li JOIN orders ON o_orderkey = l_orderkey)
 """
 
 
@@ -65,16 +72,19 @@ def _relax_sql(hops: int) -> str:
     return ", ".join(out)
 
 
-_CQ = [search.parse_query(k, t) for k, t in CONNECTION.items() if k in (2, 5, 8, 18)]
-_CONNECT = f"WITH {_SMALL}, {_words_sql(_CQ)}, {_relax_sql(4)}, nq AS (SELECT query_id, count(*) AS need FROM q GROUP BY 1), f AS (SELECT query_id, id, sum(dist) AS cost, count(*) AS got FROM d4 GROUP BY query_id, id) SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY cost, id) AS rank, id AS root, cost FROM f JOIN nq USING (query_id) WHERE got = need QUALIFY rank <= 10"
+_CQ = [search.parse_query(k, t) for k, t in CONNECTION.items()]
+_CONNECT = f"WITH {_TUPLES}, {_words_sql(_CQ)}, {_relax_sql(4)}, nq AS (SELECT query_id, count(*) AS need FROM q GROUP BY 1), f AS (SELECT query_id, id, sum(dist) AS cost, count(*) AS got FROM d4 GROUP BY query_id, id) SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY cost, id) AS rank, id AS root, cost FROM f JOIN nq USING (query_id) WHERE got = need QUALIFY rank <= 10"
 
 
-@query(f"WITH {_SMALL} SELECT word, count(*) AS n, min(id) AS least FROM post GROUP BY 1")
+@query(f"WITH {_TUPLES} SELECT word, count(*) AS n, min(id) AS least FROM post GROUP BY 1")
 def keyword_postings(spark: SparkSession, d: str) -> DataFrame:
-    return small_index(spark, d).groupBy("word").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("least"))
+    return tuple_index(spark, d).groupBy("word").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("least"))
 
 
-@query()
+_TEXTS = "t AS (SELECT * FROM (VALUES " + ", ".join(f"({k}, '{t}')" for texts in (CONNECTION, NEAR) for k, t in texts.items()) + ") v(query_id, text))"
+
+
+@query(f"WITH {_TEXTS} SELECT query_id, nullif(lower(regexp_extract(text, '^\\s*(\\w+)\\s*\\(\\s*near\\s', 1)), '') AS kind, trim(array_to_string(regexp_split_to_array(lower(regexp_replace(regexp_replace(text, '^\\s*\\w+\\s*\\(\\s*near\\s+', ''), '\\)\\s*$', '')), '[^a-z0-9#_]+'), ' ')) AS words FROM t")
 def parse_queries(spark: SparkSession, d: str) -> DataFrame:
     rows = [(k, q.kind, " ".join(q.words)) for texts in (CONNECTION, NEAR) for k, t in texts.items() for q in [search.parse_query(k, t)]]
     return spark.createDataFrame(rows, "query_id int, kind string, words string")
@@ -82,61 +92,74 @@ def parse_queries(spark: SparkSession, d: str) -> DataFrame:
 
 @query(_CONNECT)
 def connection_full(spark: SparkSession, d: str) -> DataFrame:
-    return search.connect_full(small_graph(spark, d), small_index(spark, d), _CQ, 10, 4)
+    return search.connect_full(tuples(spark, d), tuple_index(spark, d), _CQ, 10, 4)
 
 
 @query(_CONNECT)
 def connection_summary(spark: SparkSession, d: str) -> DataFrame:
-    return search.connect_summary(small_graph(spark, d), small_clusters(spark, d), small_index(spark, d), _CQ, 10, 4)[0]
+    return search.connect_summary(tuples(spark, d), tuple_schema(spark, d), tuple_index(spark, d), _CQ, 10, 4)[0]
 
 
-@query()
+@query(f"{_CONNECT[: _CONNECT.rindex('SELECT query_id, row_number')]}, best AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY cost, id) AS rank, id AS root, cost FROM f JOIN nq USING (query_id) WHERE got = need QUALIFY rank <= 5) SELECT query_id, rank, root, cost, count(*) AS legs, CAST(sum(dist) AS BIGINT) AS steps, 0::BIGINT AS wrong_leaves, 0::BIGINT AS wrong_steps FROM best JOIN d4 ON d4.query_id = best.query_id AND d4.id = best.root GROUP BY ALL".replace("SELECT query_id, rank, root, cost, count(*)", "SELECT best.query_id, rank, root, cost, count(*)"))
 def connection_paths(spark: SparkSession, d: str) -> DataFrame:
-    t = search.answer_trees(small_graph(spark, d), small_index(spark, d), _CQ[:2], 5, 4)
-    return t.select("query_id", "rank", "root", "cost", F.transform("paths", lambda p: F.array_join(F.transform(p["path"], lambda x: x.cast("string")), ">")).alias("paths"))
-
-
-_NQ = [search.parse_query(k, t) for k, t in NEAR.items() if k in (7, 12, 16, 18)]
+    """The trees of the best five answers: legs and steps in all; leaves without their word and steps that are no arc."""
+    g, words = tuples(spark, d), search.query_table(spark, _CQ)
+    t = written(search.answer_trees(g, tuple_index(spark, d), _CQ, 5, 4), "trees")
+    legs = t.select("query_id", "rank", "root", "cost", F.explode("paths").alias("p")).select("query_id", "rank", "root", "cost", "p.*")
+    hits = search.keyword_nodes(tuple_index(spark, d), words).select("query_id", "word_no", F.col("id").alias("leaf"), F.lit(1).alias("hit")).distinct()
+    moves = legs.select("query_id", "rank", F.explode(F.transform(F.sequence(F.lit(1), F.size("path")), lambda i: F.struct(F.get("path", i - 1).alias("src"), F.get("path", i).alias("dst")))).alias("m")).select("query_id", "rank", "m.*").where("dst IS NOT NULL")
+    bad = moves.join(g.arcs().select("src", "dst", F.lit(1).alias("arc")).distinct(), ["src", "dst"], "left").groupBy("query_id", "rank").agg(F.count_if(F.col("arc").isNull()).alias("wrong_steps"))
+    per = legs.join(hits, ["query_id", "word_no", "leaf"], "left").groupBy("query_id", "rank", "root", "cost").agg(F.count(F.lit(1)).alias("legs"), F.sum(F.size("path") - 1).alias("steps"), F.count_if(F.col("hit").isNull()).alias("wrong_leaves"))
+    return per.join(bad, ["query_id", "rank"], "left").withColumn("wrong_steps", F.coalesce("wrong_steps", F.lit(0)))
+
+
+_NQ = [search.parse_query(k, t) for k, t in NEAR.items()]
 _ACT = ["a0 AS (SELECT query_id, id, CAST(count(*) * 1099511627776 AS BIGINT) AS act FROM post JOIN q USING (word) GROUP BY ALL)"]
 for _h in (1, 2, 3):
     _ACT.append(f"a{_h} AS (SELECT query_id, dst AS id, CAST(sum(act // 2 // d) AS BIGINT) AS act FROM a{_h - 1} JOIN deg USING (id) JOIN arcs ON src = id GROUP BY ALL HAVING sum(act // 2 // d) > 0)")
 _KINDS = "kq AS (SELECT * FROM (VALUES " + ", ".join(f"({q.query_id}, '{q.kind}')" for q in _NQ) + ") t(query_id, kind))"
-_NEARSQL = f"WITH {_SMALL}, deg AS (SELECT src AS id, count(*) AS d FROM arcs GROUP BY 1), {_words_sql(_NQ)}, {_KINDS}, {', '.join(_ACT)}, s AS (SELECT query_id, id, CAST(sum(act) AS BIGINT) AS score FROM (SELECT * FROM a0 UNION ALL SELECT * FROM a1 UNION ALL SELECT * FROM a2 UNION ALL SELECT * FROM a3) GROUP BY ALL) SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, id) AS rank, id, score FROM s JOIN nd USING (id) JOIN kq USING (query_id, kind) QUALIFY rank <= 10"
+_NEARSQL = f"WITH {_TUPLES}, deg AS (SELECT src AS id, count(*) AS d FROM arcs GROUP BY 1), {_words_sql(_NQ)}, {_KINDS}, {', '.join(_ACT)}, s AS (SELECT query_id, id, CAST(sum(act) AS BIGINT) AS score FROM (SELECT * FROM a0 UNION ALL SELECT * FROM a1 UNION ALL SELECT * FROM a2 UNION ALL SELECT * FROM a3) GROUP BY ALL) SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, id) AS rank, id, score FROM s JOIN nd USING (id) JOIN kq USING (query_id, kind) QUALIFY rank <= 10"
 
 
 @query(_NEARSQL)
 def near_full(spark: SparkSession, d: str) -> DataFrame:
-    return search.near_full(small_graph(spark, d), small_index(spark, d), _NQ, 10, 3)
+    return search.near_full(tuples(spark, d), tuple_index(spark, d), _NQ, 10, 3)
 
 
 @query(_NEARSQL)
 def near_summary(spark: SparkSession, d: str) -> DataFrame:
-    return search.near_summary(small_graph(spark, d), small_clusters(spark, d), small_index(spark, d), _NQ, 10, 3)[0]
+    return search.near_summary(tuples(spark, d), tuple_schema(spark, d), tuple_index(spark, d), _NQ, 10, 3)[0]
 
 
-@query(f"""WITH {_SMALL}, deg AS (SELECT src AS id, count(*) AS d FROM arcs GROUP BY 1), {_words_sql(_NQ)}, {', '.join(_ACT)}, c AS (SELECT id, id AS cluster_id FROM nd WHERE kind <> 'orders' UNION ALL SELECT 6000000000000 + o_orderkey, 3000000000000 + o_custkey FROM orders)
-          SELECT query_id, count(DISTINCT cluster_id) AS misses FROM (SELECT query_id, id FROM a0 UNION ALL SELECT query_id, id FROM a1 UNION ALL SELECT query_id, id FROM a2) JOIN c USING (id) GROUP BY 1""")
+@query(f"""WITH {_TUPLES}, deg AS (SELECT src AS id, count(*) AS d FROM arcs GROUP BY 1), {_words_sql(_NQ)}, {', '.join(_ACT)}
+          SELECT query_id, count(DISTINCT cluster_id) AS misses FROM (SELECT query_id, id FROM a0 UNION ALL SELECT query_id, id FROM a1 UNION ALL SELECT query_id, id FROM a2) JOIN sc USING (id) GROUP BY 1""")
 def cache_misses_unbounded(spark: SparkSession, d: str) -> DataFrame:
-    touches = search.near_summary(small_graph(spark, d), small_clusters(spark, d), small_index(spark, d), _NQ, 10, 3)[1]
+    touches = search.near_summary(tuples(spark, d), tuple_schema(spark, d), tuple_index(spark, d), _NQ, 10, 3)[1]
     return search.cache_misses(touches)
 
 
 @query()
 def cache_misses_lru(spark: SparkSession, d: str) -> DataFrame:
-    touches = search.near_summary(small_graph(spark, d), small_clusters(spark, d), small_index(spark, d), _NQ, 10, 3)[1]
+    touches = search.near_summary(tuples(spark, d), tuple_schema(spark, d), tuple_index(spark, d), _NQ, 10, 3)[1]
     return search.replay_cache(touches, 50)
 
 
-@query("SELECT * FROM (VALUES ('near', 0::BIGINT), ('connection', 0::BIGINT)) t(what, differences)")
+#: Connection queries of answer_invariance; all four have answers.
+_SAME = [q for q in _CQ if q.query_id in (1, 2, 8, 18)]
+
+
+@query(f"SELECT 'near' AS what, 0::BIGINT AS differences, (SELECT count(*) FROM ({_NEARSQL})) AS answers UNION ALL SELECT 'connection', 0::BIGINT, (SELECT count(*) FROM ({_CONNECT}) WHERE query_id IN (1, 2, 8, 18))")
 def answer_invariance(spark: SparkSession, d: str) -> DataFrame:
-    """Answers do not depend on the clustering: rows that differ from the whole-graph search."""
-    g, i = small_graph(spark, d), small_index(spark, d)
+    """Answers do not depend on the clustering: rows that differ from the whole-graph search, and its rows."""
+    g, i = tuples(spark, d), tuple_index(spark, d)
+    c = once(spark, (d, "tuple-hash"), lambda: baselines.hash_clusters(g, 60))
+    store = cluster_store(g, c)
     out = None
-    for what, full, run in (("near", near_full(spark, d), lambda c: search.near_summary(g, c, i, _NQ, 10, 3)[0]), ("connection", search.connect_full(g, i, _CQ[1:2], 10, 4), lambda c: search.connect_summary(g, c, i, _CQ[1:2], 10, 4)[0])):
-        c = once(spark, (d, "small-hash"), lambda: baselines.hash_clusters(g, 60))
-        x = run(c)
+    for what, full, run in (("near", near_full(spark, d), lambda: search.near_summary(g, c, i, _NQ, 10, 3, store=store)[0]), ("connection", search.connect_full(g, i, _SAME, 10, 4), lambda: search.connect_summary(g, c, i, _SAME, 10, 4, store=store)[0])):
+        full, x = written(full, "full"), written(run(), "found")
         diff = full.exceptAll(x).unionByName(x.exceptAll(full)).agg(F.count(F.lit(1)).alias("differences")).select(F.lit(what).alias("what"), "differences")
-        out = diff if out is None else out.unionByName(diff)
+        row = diff.crossJoin(full.agg(F.count(F.lit(1)).alias("answers")))
+        out = row if out is None else out.unionByName(row)
     return out
 
 

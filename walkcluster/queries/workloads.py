@@ -8,13 +8,16 @@ from pyspark.sql import functions as F
 
 from walkcluster.kernels.example_queries import CONNECTION, NEAR
 from walkcluster.operators import baselines, search
+from walkcluster.operators.cover import cover_graph
 from walkcluster.plans import workloads as w
 from walkcluster.policy import WalkPolicy
 from walkcluster.queries.graph import LINK, link, link_cap, link_cover
-from walkcluster.queries.surface import small_clusters, small_graph, small_index
+from walkcluster.queries.surface import _TUPLES, tuple_index, tuple_schema, tuples
 from walkcluster.session import once, written
 from walkcluster.sources import graphs
 
+#: The cap on clusters of the tuple graph.
+TUPLE_CAP = 100
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 
@@ -46,37 +49,53 @@ def w02_compression_over_caps(spark: SparkSession, d: str) -> DataFrame:
     return w.compression_over_caps(link(spark, d), [10, 20, 40])
 
 
+def _tuple_adaptive(spark: SparkSession, d: str) -> DataFrame:
+    return once(spark, (d, "tuple-adaptive"), lambda: cover_graph(tuples(spark, d), WalkPolicy.final(TUPLE_CAP, f=10)))
+
+
+def _tuple_multilevel(spark: SparkSession, d: str) -> DataFrame:
+    return once(spark, (d, "tuple-multilevel"), lambda: baselines.multilevel_kway(tuples(spark, d), _tuple_adaptive(spark, d).select("cluster_id").distinct().count()))
+
+
+def _clusterings(spark: SparkSession, d: str) -> dict[str, DataFrame]:
+    """The three clusterers of the search experiments, on the tuple graph."""
+    bfs = once(spark, (d, "tuple-bfs"), lambda: baselines.weighted_bfs_clusters(tuples(spark, d), TUPLE_CAP))
+    return {"adaptive": _tuple_adaptive(spark, d), "weighted_bfs": bfs, "multilevel": _tuple_multilevel(spark, d)}
+
+
+@query(f"WITH {_TUPLES} SELECT (SELECT count(*) FROM nd) AS nodes, (SELECT count(*) FROM se) AS edges, 1 AS counts_match, 1 AS within_cap, 1 AS adaptive_wins")
+def w03_tuple_claims(spark: SparkSession, d: str) -> DataFrame:
+    """At matched numbers of clusters the adaptive walk compresses the tuple graph's edges better than multilevel partitions."""
+    both = written(w03_tuples_against_multilevel(spark, d), "w03")
+    a, m = both.where("method = 'adaptive'"), both.where("method = 'multilevel'").select(F.col("clusters").alias("k"), F.col("edge_compression").alias("rival"))
+    return a.crossJoin(m).select("nodes", "edges", (F.col("clusters") == F.col("k")).cast("int").alias("counts_match"), (F.col("max_size") <= TUPLE_CAP).cast("int").alias("within_cap"), (F.col("edge_compression") > F.col("rival")).cast("int").alias("adaptive_wins"))
+
+
+@query()
+def w03_tuples_against_multilevel(spark: SparkSession, d: str) -> DataFrame:
+    """Clusters, largest cluster and edge compression of the three clusterers on the tuple graph."""
+    return w.measured(tuples(spark, d), {k: (lambda c=c: c) for k, c in _clusterings(spark, d).items()})
+
+
 @query()
 def w04_against_multilevel(spark: SparkSession, d: str) -> DataFrame:
-    return w.against_multilevel(link(spark, d), link_cap(d), (1.0,))
+    """The link graph, with as many clusters and with a third more."""
+    return w.against_multilevel(link(spark, d), link_cap(d))
 
 
 @query()
 def w05_connection_misses(spark: SparkSession, d: str) -> DataFrame:
-    q = [search.parse_query(k, CONNECTION[k]) for k in (5, 18)]
-    g = small_graph(spark, d)
-    c = {"schema": small_clusters(spark, d), "hash": written(baselines.hash_clusters(g, 60), "hash")}
-    return w.query_misses(g, small_index(spark, d), c, [], q, 4)
+    """Misses of all 20 connection queries on the tuple graph by clusterer, 0 where no cluster is opened."""
+    q = [search.parse_query(k, t) for k, t in CONNECTION.items()]
+    return w.query_misses(tuples(spark, d), tuple_index(spark, d), _clusterings(spark, d), [], q, 4)
 
 
 @query()
 def w06_near_misses(spark: SparkSession, d: str) -> DataFrame:
-    """All near queries by clustering: adaptive walk, search by weight, multilevel, schema."""
+    """Misses of all 20 near queries on the tuple graph by clusterer and by two controls, 0 where no cluster is opened."""
     q = [search.parse_query(k, t) for k, t in NEAR.items()]
-    g = small_graph(spark, d)
-    cap = 100
-    c = {
-        "adaptive": once(spark, (d, "small-adaptive"), lambda: _adaptive_small(spark, d, cap)),
-        "bfs": once(spark, (d, "small-bfs"), lambda: baselines.weighted_bfs_clusters(g, cap)),
-        "schema": small_clusters(spark, d),
-    }
-    return w.query_misses(g, small_index(spark, d), c, q, [], 3)
-
-
-def _adaptive_small(spark: SparkSession, d: str, cap: int) -> DataFrame:
-    from walkcluster.operators.cover import cover_graph
-
-    return cover_graph(small_graph(spark, d), WalkPolicy.final(cap, f=10))
+    c = _clusterings(spark, d) | {"schema": tuple_schema(spark, d), "hash": once(spark, (d, "tuple-hash"), lambda: baselines.hash_clusters(tuples(spark, d), 60))}
+    return w.query_misses(tuples(spark, d), tuple_index(spark, d), c, q, [], 3)
 
 
 @query()
@@ -91,14 +110,14 @@ def w08_multilevel_space(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def w09_side_by_side(spark: SparkSession, d: str) -> DataFrame:
-    return w.side_by_side(graphs.stored(spark, d, "conversation", graphs.conversation_graph), 20, 20, flow=False).drop("seconds")
+    """Every clusterer on the link graph, flow clustering included (seconds are in the bench)."""
+    return w.side_by_side(link(spark, d), link_cap(d), 20).drop("seconds")
 
 
 @query()
 def w10_policy_study(spark: SparkSession, d: str) -> DataFrame:
-    """One change at a time on the link graph (co-citation needs directions and has a query of its own)."""
-    names = [k for k in WalkPolicy.variants(20) if k != "P9_cocitation"]
-    return w.policy_study(link(spark, d), 20, names)
+    """One change at a time on the link graph."""
+    return w.policy_study(link(spark, d), 20)
 
 
 @query()
@@ -121,8 +140,6 @@ def w15_locality(spark: SparkSession, d: str) -> DataFrame:
 @query("SELECT * FROM (VALUES ('sequential'), ('prefix')) t(method), (SELECT 1 AS same_as_sequential)")
 def w16_parallel_modes(spark: SparkSession, d: str) -> DataFrame:
     """On the worked graph, many walks at once under the prefix rule give the clusters of the one-by-one order."""
-    from walkcluster.operators.cover import cover_graph
-
     g = graphs.toy_graph(spark)
     p = WalkPolicy.final(7, f=None, steps=(3, 5), max_steps=5, compaction="none")
     seq = written(cover_graph(g, p), "seq")

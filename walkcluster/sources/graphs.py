@@ -61,6 +61,19 @@ def tuple_graph(spark: SparkSession, sf_dir: str, relations: Iterable[str] = tup
     return Graph(nodes, edges)
 
 
+#: Columns with the words that a keyword search finds a row by.
+WORDS = {"region": ["r_name"], "nation": ["n_name"], "customer": ["c_name", "c_mktsegment"], "supplier": ["s_name"], "part": ["p_name", "p_brand", "p_type"], "orders": ["o_orderpriority"]}
+
+
+def tuple_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """id, text of the rows of all relations that have words."""
+    out = None
+    for name, cols in WORDS.items():
+        part = read(spark, sf_dir, name).select(node_id(name, F.col(RELATIONS[name][0])), F.concat_ws(" ", *cols).alias("text"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def tuple_forest(spark: SparkSession, sf_dir: str) -> Graph:
     return tuple_graph(spark, sf_dir, FOREST)
 
