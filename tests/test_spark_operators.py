@@ -1,5 +1,7 @@
 """Operators over tables against the local clusterers and plain Python."""
 
+import random
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -160,3 +162,54 @@ def test_shingles_of_many_documents_count(spark, tmp_path):
         got = graphs.shingle_pairs(spark, str(tmp_path), block=block).collect()
         assert len(got) == len(want) == 55 * 54 // 2 and {(r.a, r.b): r.n for r in got} == want
     assert graphs.text_graph(spark, str(tmp_path)).edges.count() == len(want)
+
+
+def several_parts(spark):
+    """Three unlike components and an isolated node."""
+    rng = random.Random(12)
+    e = set()
+    for base, n, m in ((0, 30, 70), (100, 18, 30), (200, 8, 9)):
+        e |= {(base + i, base + i + 1) for i in range(n - 1)}
+        while len([x for x in e if base <= x[0] < base + 100]) < m:
+            a, b = sorted(rng.sample(range(n), 2))
+            e.add((base + a, base + b))
+    g = graph_of(frame(spark, sorted(e), "src long, dst long"))
+    lone = frame(spark, [(900, "x", "x")], "id long, kind string, label string")
+    return Graph(g.nodes.unionByName(lone), g.edges), sorted(e)
+
+
+@pytest.mark.parametrize("scope", ["component", "graph"])
+def test_prefix_mode_is_the_sequential_order_on_several_components(spark, scope):
+    g, _ = several_parts(spark)
+    p = WalkPolicy.final(8, f=None, steps=(2, 4), max_steps=4, compaction="none", volume_scope=scope)
+    assert clusters(cover.cover_graph(g, p, "prefix", 4)) == clusters(cover.cover_graph(g, p))
+
+
+@pytest.mark.parametrize("change", [{"on_cap": "end_batch", "f": 1}, {"on_cap": "freeze", "f": 1}, {"on_cap": "finish", "f": 1}, {"min_cluster_size": 6}, {"must_contain_start": True}, {"must_contain_start": True, "abandoned": "none", "min_cluster_size": 3}])
+@pytest.mark.parametrize("start", [0, 11])
+def test_table_walk_equals_the_kernel(spark, change, start):
+    p = WalkPolicy.final(change.get("cap", 4 if "on_cap" in change else 9), **({"f": None} | change), steps=(1, 3, 5), max_steps=5)
+    src, dst = (np.array(x) for x in zip(*graphs.TOY))
+    one = local.LocalGraph(np.arange(18), src, dst)
+    want = local.adaptive_walk(one, start, p)
+    arcs = graphs.toy_graph(spark).arcs().select("src", "dst")
+    best, members, trace, _ = cover.adaptive_walks(arcs, frame(spark, [(0, start)], "walk_id long, id long"), p)
+    assert sorted(r.id for r in members.collect()) == want.members.tolist()
+    assert [(r.batch, r.active, r.size) for r in trace.orderBy("batch").collect()] == [(t["batch"], t["active"], t["size"]) for t in want.trace]
+
+
+def test_tiny_clusters_are_bundled_in_shards(spark):
+    c = frame(spark, [(i, i) for i in range(50)], "id long, cluster_id long")
+    g = Graph(c.select("id", F.lit("a").alias("kind"), F.lit("a").alias("label")), frame(spark, [], "src long, dst long, weight double, kind string"))
+    assert compact.tiny_shards(c, 20) == 3 and compact.tiny_shards(c) == 1
+    sizes = [len(x) for x in clusters(compact.compact_tiny(g, c, 10, shards=3))]
+    assert sum(sizes) == 50 and max(sizes) <= 10 and len(sizes) <= 7
+
+
+def test_search_reads_only_opened_buckets(spark):
+    g, _ = several_parts(spark)
+    c = g.nodes.select("id", (F.floor(F.col("id") / 10) * 10).cast("long").alias("cluster_id"))
+    store = summary.cluster_store(g, c, 8)
+    part = summary.store_part(spark, store, frame(spark, [(10,)], "cluster_id long"))
+    plan = part._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [isnotnull(bucket" in plan and {r.src // 10 for r in part.collect()} == {1}

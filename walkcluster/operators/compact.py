@@ -34,6 +34,11 @@ def _next_fit(cap: int):
     return fill
 
 
+def tiny_shards(c: DataFrame, clusters_per_shard: int = 100_000) -> int:
+    """Shards for compact_tiny: one task bundles at most about that many clusters."""
+    return -(-c.select("cluster_id").distinct().count() // clusters_per_shard) or 1
+
+
 def compact_tiny(g: Graph, c: DataFrame, cap: int, tiny_max: int | None = None, shards: int = 1) -> DataFrame:
     """Bundle the clusters of at most tiny_max nodes (half the cap) that no edge leaves; cut edges stay as they are."""
     ship(c.sparkSession)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from walkcluster.kernels import local
 from walkcluster.model import Graph
-from walkcluster.operators.compact import cocitation_clusters, compact_adjacent, compact_tiny
+from walkcluster.operators.compact import cocitation_clusters, compact_adjacent, compact_tiny, tiny_shards
 from walkcluster.operators.measures import arc_degrees, components, remainder
 from walkcluster.operators.sweep import aware_profile, best_prefix_cluster, sweep_profile
 from walkcluster.operators.walk import initial_state, step
@@ -25,21 +25,35 @@ def _capped(state: DataFrame, cap: int | None) -> DataFrame:
     return state.withColumn("capped", F.count(F.lit(1)).over(Window.partitionBy("walk_id")) >= cap)
 
 
-def adaptive_walks(arcs: DataFrame, starts: DataFrame, policy: WalkPolicy) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+def walk_totals(arcs: DataFrame, starts: DataFrame, parts: DataFrame | None) -> DataFrame:
+    """walk_id, component, total: the volume that is left of each start's component, or of the graph (component 0) without parts."""
+    if parts is None:
+        return starts.select("walk_id", F.lit(0).cast("long").alias("component")).crossJoin(F.broadcast(arcs.agg(F.count(F.lit(1)).alias("total"))))
+    of = parts.select("id", "component")
+    volume = arcs.join(of.withColumnRenamed("id", "src"), "src").groupBy("component").agg(F.count(F.lit(1)).alias("total"))
+    return starts.join(of, "id").join(volume, "component").select("walk_id", "component", "total")
+
+
+def adaptive_walks(arcs: DataFrame, starts: DataFrame, policy: WalkPolicy, parts: DataFrame | None = None) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
     """Adaptive walks from all starts (walk_id, id) at once, over tables.
 
+    parts (id, component): cuts are held against the volume of the start's component; without
+    them against that of the graph.
+
     Gives the best prefixes (walk_id, batch, j, size, cut, vol, phi, fallback), their members
     (walk_id, id), the trace (one row per walk and batch) and the last states (walk_id, id, mass).
     """
     if policy.spreaders != "all":
         raise ValueError("tables spread from all active nodes; single-node spreading runs in the kernel")
     deg = arc_degrees(arcs)
-    total = arcs.agg(F.count(F.lit(1)).alias("total"))
+    total = written(walk_totals(arcs, starts, parts).select("walk_id", "total"), "totals")
     state = _capped(initial_state(starts), None)
     best = members = trace = None
     last = None
     steps = 0
     for batch, (end, over) in enumerate(policy.batch_ends(), 1):
+        if policy.on_cap == "end_batch":  # a capped walk rests until the next batch only
+            state = state.withColumn("capped", F.lit(False))
         while steps < end:
             moving, held = state.where("NOT capped").drop("capped"), state.where("capped").drop("capped")
             new = step(moving, arcs, deg, policy.spread)
@@ -50,7 +64,7 @@ def adaptive_walks(arcs: DataFrame, starts: DataFrame, policy: WalkPolicy) -> tu
             state = _capped(new, policy.active_cap)
             steps += 1
         state = written(state, "walks")
-        found, who = best_prefix_cluster(state.drop("capped"), arcs, deg, policy.max_cluster_size, total, "aware" if policy.abandoned == "aware" else "none", policy.tie)
+        found, who = best_prefix_cluster(state.drop("capped"), arcs, deg, policy.max_cluster_size, total, "aware" if policy.abandoned == "aware" else "none", policy.tie, policy.min_cluster_size, starts if policy.must_contain_start else None)
         facts = state.groupBy("walk_id").agg(F.count(F.lit(1)).alias("active"), F.first("capped").alias("capped"))
         now = found.join(facts, "walk_id").withColumn("batch", F.lit(batch)).withColumn("steps", F.lit(end))
         if best is None:
@@ -95,9 +109,13 @@ def absorb_abandoned(arcs: DataFrame, deg: DataFrame, members: DataFrame) -> Dat
 def cover_components(g: Graph, policy: WalkPolicy, parts: DataFrame | None = None) -> DataFrame:
     """The exact one-after-another cover of every component, each in one task: KERNEL rows.
 
-    Volumes are the component's own. Isolated nodes are clusters of their own and need no task.
+    Volumes are the component's own; with volume_scope='graph' they are the whole remainder's, so that all
+    components are one after another in one task (small graphs only). Isolated nodes are clusters
+    of their own and need no task.
     """
     ship(g.edges.sparkSession)
+    if policy.volume_scope == "graph":
+        parts = g.nodes.select("id", F.lit(0).cast("long").alias("component"))
     parts = components(g) if parts is None else parts
     rows = g.edges.select("src", "dst", "weight").join(parts.select(F.col("id").alias("src"), "component"), "src")
 
@@ -116,7 +134,7 @@ def cover_components(g: Graph, policy: WalkPolicy, parts: DataFrame | None = Non
     return done.unionByName(alone)
 
 
-def _prefix_accepted(arcs: DataFrame, best: DataFrame, members: DataFrame, last: DataFrame, starts: DataFrame, policy: WalkPolicy) -> DataFrame:
+def _prefix_accepted(arcs: DataFrame, best: DataFrame, members: DataFrame, last: DataFrame, starts: DataFrame, policy: WalkPolicy, parts: DataFrame | None) -> DataFrame:
     """walk_id of the longest run of walks, by priority, that come out as one after another would."""
     active = last.select("walk_id", "id")
     hop = lambda x: x.unionByName(x.join(arcs.select(F.col("src").alias("id"), "dst"), "id").select("walk_id", F.col("dst").alias("id"))).distinct()
@@ -124,28 +142,29 @@ def _prefix_accepted(arcs: DataFrame, best: DataFrame, members: DataFrame, last:
     taken = members.select(F.col("walk_id").alias("other"), "id")
     hit = halo.join(taken, "id").where("other < walk_id").select("walk_id").distinct().withColumn("bad", F.lit(1))
     lost = starts.join(members, ["walk_id", "id"], "left_anti").select((F.col("walk_id") + 1).alias("walk_id")).withColumn("bad", F.lit(1))
-    deg, total = arc_degrees(arcs), arcs.agg(F.count(F.lit(1)).alias("total"))
+    deg, totals = arc_degrees(arcs), written(walk_totals(arcs, starts, parts), "totals")
     profile = aware_profile if policy.abandoned == "aware" else sweep_profile
-    widest = profile(last, arcs, deg, policy.max_cluster_size, total).groupBy("walk_id").agg(F.max("vol").alias("widest"))
-    before = Window.orderBy("walk_id").rowsBetween(Window.unboundedPreceding, -1)
-    gone = best.withColumn("gone", F.coalesce(F.sum(F.col("vol") + F.col("cut")).over(before), F.lit(0)))
-    wide = gone.join(widest, "walk_id").crossJoin(F.broadcast(total)).where("walk_id > 0 AND 2 * widest > total - gone").select("walk_id", F.lit(1).alias("bad"))
+    widest = profile(last, arcs, deg, policy.max_cluster_size, totals.select("walk_id", "total")).groupBy("walk_id").agg(F.max("vol").alias("widest"))
+    before = Window.partitionBy("component").orderBy("walk_id").rowsBetween(Window.unboundedPreceding, -1)
+    gone = best.join(totals, "walk_id").withColumn("gone", F.coalesce(F.sum(F.col("vol") + F.col("cut")).over(before), F.lit(0)))
+    wide = gone.join(widest, "walk_id").where("gone > 0 AND 2 * widest > total - gone").select("walk_id", F.lit(1).alias("bad"))
     first = hit.unionByName(lost).unionByName(wide).agg(F.min("walk_id").alias("stop"))
     return best.select("walk_id").crossJoin(F.broadcast(first)).where("stop IS NULL OR walk_id < stop").select("walk_id")
 
 
-def cover_rounds(g: Graph, policy: WalkPolicy, walks: int = 16, mode: str = "rounds", max_rounds: int = 10_000) -> DataFrame:
+def cover_rounds(g: Graph, policy: WalkPolicy, walks: int = 16, mode: str = "rounds", max_rounds: int = 10_000, parts: DataFrame | None = None) -> DataFrame:
     """id, cluster_id by rounds of many walks over tables.
 
     mode 'rounds' takes every walk that no walk of better priority overlaps; 'prefix' takes the
     walks up to the first that could differ from the one-after-another order, so it gives
-    that order's clusters (P1 has to be max_degree).
+    that order's clusters (P1 has to be max_degree). parts: the graph's components, if known.
     """
     if mode not in ("rounds", "prefix") or (mode == "prefix" and policy.start != "max_degree"):
         raise ValueError("mode is rounds, or prefix with starts of maximum degree")
     spark = g.edges.sparkSession
     arcs = written(g.arcs().select("src", "dst"), "arcs")
     left = written(g.nodes.select("id"), "left")
+    parts = None if policy.volume_scope == "graph" else written(components(g), "parts") if parts is None else parts
     done = None
     for _ in range(max_rounds):
         deg = arc_degrees(arcs)
@@ -157,9 +176,9 @@ def cover_rounds(g: Graph, policy: WalkPolicy, walks: int = 16, mode: str = "rou
         if not ids:
             break
         starts = spark.createDataFrame(pa.table({"walk_id": pa.array(range(len(ids)), pa.int64()), "id": pa.array(ids, pa.int64())}))
-        best, members, _, last = adaptive_walks(arcs, starts, policy)
+        best, members, _, last = adaptive_walks(arcs, starts, policy, parts)
         if mode == "prefix":
-            ok = _prefix_accepted(arcs, best, members, last, starts, policy)
+            ok = _prefix_accepted(arcs, best, members, last, starts, policy, parts)
         else:
             first = members.groupBy("id").agg(F.min("walk_id").alias("first"))
             ok = best.select("walk_id").join(members.join(first, "id").where("first < walk_id").select("walk_id").distinct(), "walk_id", "left_anti")
@@ -187,11 +206,12 @@ def cover_graph(g: Graph, policy: WalkPolicy, mode: str = "sequential", walks: i
         hubs = written(cocitation_clusters(g.directed, *policy.cocitation, policy.max_cluster_size), "hubs")
         rest = remainder(g, hubs)
         rest, parts = Graph(written(rest.nodes, "nodes"), written(rest.edges, "edges")), None
-    c = cover_components(rest, policy, parts).select("id", "cluster_id") if mode == "sequential" else cover_rounds(rest, policy, walks, mode)
+    c = cover_components(rest, policy, parts).select("id", "cluster_id") if mode == "sequential" else cover_rounds(rest, policy, walks, mode, parts=parts)
     if hubs is not None:
         c = c.unionByName(hubs)
     if policy.compaction == "naive_tiny":
-        c = compact_tiny(g, written(c, "cover"), policy.max_cluster_size, policy.tiny_max)
+        c = written(c, "cover")
+        c = compact_tiny(g, c, policy.max_cluster_size, policy.tiny_max, tiny_shards(c))
     elif policy.compaction == "adjacent":
         c = compact_adjacent(g, written(c, "cover"), policy.max_cluster_size)
     return c

@@ -18,14 +18,19 @@ def _near(ranked: DataFrame, arcs: DataFrame) -> DataFrame:
     return ranked.select("walk_id", "j", F.col("id").alias("u")).join(arcs.select(F.col("src").alias("u"), F.col("dst").alias("to")), "u")
 
 
+def with_total(rows: DataFrame, total: DataFrame) -> DataFrame:
+    """rows with the volume that a walk's cuts are held against."""
+    return rows.join(F.broadcast(total), "walk_id") if "walk_id" in total.columns else rows.crossJoin(F.broadcast(total))
+
+
 def sweep_profile(state: DataFrame, arcs: DataFrame, deg: DataFrame, s: int, total: DataFrame) -> DataFrame:
-    """walk_id, j, id, size, cut, vol, phi of every prefix; total is a one-row table (total). An edge inside counts at its later end."""
+    """walk_id, j, id, size, cut, vol, phi of every prefix; total is a one-row table (total), or has a row for each walk (walk_id, total). An edge inside counts at its later end."""
     ranked = _ranked(state, deg, s)
     later = ranked.select("walk_id", F.col("id").alias("to"), F.col("j").alias("jt"))
     inner = _near(ranked, arcs).join(later, ["walk_id", "to"]).where("jt < j").groupBy("walk_id", "j").agg(F.count(F.lit(1)).alias("inner"))
     run = Window.partitionBy("walk_id").orderBy("j").rowsBetween(Window.unboundedPreceding, 0)
     rows = ranked.join(inner, ["walk_id", "j"], "left").withColumn("vol", F.sum("deg").over(run)).withColumn("in_sum", F.sum(F.coalesce("inner", F.lit(0))).over(run))
-    rows = rows.crossJoin(F.broadcast(total)).withColumn("cut", F.col("vol") - 2 * F.col("in_sum"))
+    rows = with_total(rows, total).withColumn("cut", F.col("vol") - 2 * F.col("in_sum"))
     return rows.select("walk_id", "j", "id", F.col("j").alias("size"), "cut", "vol", ratio(F.col("cut"), F.col("vol"), F.col("total")).alias("phi"))
 
 
@@ -45,29 +50,39 @@ def aware_profile(state: DataFrame, arcs: DataFrame, deg: DataFrame, s: int, tot
     stop = spans.where("hi IS NOT NULL").select("walk_id", F.col("hi").alias("j"), F.lit(-1).alias("n"), (-F.col("deg")).alias("v"))
     moves = begin.unionByName(stop).groupBy("walk_id", "j").agg(F.sum("n").alias("dn"), F.sum("v").alias("dv"))
     run = Window.partitionBy("walk_id").orderBy("j").rowsBetween(Window.unboundedPreceding, 0)
-    rows = plain.join(moves, ["walk_id", "j"], "left").withColumn("an", F.sum(F.coalesce("dn", F.lit(0))).over(run)).withColumn("av", F.sum(F.coalesce("dv", F.lit(0))).over(run)).crossJoin(F.broadcast(total))
+    rows = plain.join(moves, ["walk_id", "j"], "left").withColumn("an", F.sum(F.coalesce("dn", F.lit(0))).over(run)).withColumn("av", F.sum(F.coalesce("dv", F.lit(0))).over(run))
+    rows = with_total(rows, total)
     cut, vol = F.col("cut") - F.col("av"), F.col("vol") + F.col("av")
     return rows.select("walk_id", "j", "id", (F.col("size") + F.col("an")).alias("size"), cut.alias("cut"), vol.alias("vol"), ratio(cut, vol, F.col("total")).alias("phi"), (F.col("size") + F.col("an") <= s).alias("usable"), F.col("cut").alias("plain_cut"), F.col("vol").alias("plain_vol"), F.col("phi").alias("plain_phi"))
 
 
-def best_prefix(state: DataFrame, arcs: DataFrame, deg: DataFrame, s: int, total: DataFrame, abandoned: str = "aware", tie: str = "largest") -> DataFrame:
-    """walk_id, j, size, cut, vol, phi, fallback of the best prefix of each walk."""
+def best_prefix(state: DataFrame, arcs: DataFrame, deg: DataFrame, s: int, total: DataFrame, abandoned: str = "aware", tie: str = "largest", least: int = 1, starts: DataFrame | None = None) -> DataFrame:
+    """walk_id, j, size, cut, vol, phi, fallback of the best prefix of each walk.
+
+    least: smaller prefixes count only where there is no larger one; starts (walk_id, id): nodes
+    that a prefix has to reach. Where no prefix fits, the plain ones count (fallback).
+    """
     if abandoned == "aware":
         rows = aware_profile(state, arcs, deg, s, total)
-        some = F.max(F.col("usable").cast("int")).over(Window.partitionBy("walk_id"))
-        rows = rows.withColumn("fallback", some == 0).where("usable OR fallback")
-        pick = lambda a, b: F.when(F.col("fallback"), F.col(a)).otherwise(F.col(b)).alias(b)
-        rows = rows.select("walk_id", "j", F.when(F.col("fallback"), F.col("j")).otherwise(F.col("size")).alias("size"), pick("plain_cut", "cut"), pick("plain_vol", "vol"), pick("plain_phi", "phi"), "fallback")
     else:
-        rows = sweep_profile(state, arcs, deg, s, total).select("walk_id", "j", "size", "cut", "vol", "phi", F.lit(False).alias("fallback"))
+        rows = sweep_profile(state, arcs, deg, s, total).withColumns({"usable": F.lit(True), "plain_cut": F.col("cut"), "plain_vol": F.col("vol"), "plain_phi": F.col("phi")})
+    walk = Window.partitionBy("walk_id")
+    usable = F.col("usable") & (F.col("size") >= F.least(F.lit(least), F.max("j").over(walk)))
+    if starts is not None:
+        rows = rows.join(starts.select("walk_id", F.col("id").alias("start")), "walk_id", "left")
+        usable &= F.col("j") >= F.coalesce(F.min(F.when(F.col("id") == F.col("start"), F.col("j"))).over(walk), F.lit(1 << 60))
+    rows = rows.withColumn("usable", usable)
+    rows = rows.withColumn("fallback", F.max(F.col("usable").cast("int")).over(walk) == 0).where("usable OR fallback")
+    pick = lambda a, b: F.when(F.col("fallback"), F.col(a)).otherwise(F.col(b)).alias(b)
+    rows = rows.select("walk_id", "j", F.when(F.col("fallback"), F.col("j")).otherwise(F.col("size")).alias("size"), pick("plain_cut", "cut"), pick("plain_vol", "vol"), pick("plain_phi", "phi"), "fallback")
     order = F.struct("phi", (-F.col("j") if tie == "largest" else F.col("j")).alias("t"))
     best = rows.groupBy("walk_id").agg(F.min_by(F.struct("j", "size", "cut", "vol", "phi", "fallback"), order).alias("b"))
     return best.select("walk_id", "b.*")
 
 
-def best_prefix_cluster(state: DataFrame, arcs: DataFrame, deg: DataFrame, s: int, total: DataFrame, abandoned: str = "aware", tie: str = "largest") -> tuple[DataFrame, DataFrame]:
+def best_prefix_cluster(state: DataFrame, arcs: DataFrame, deg: DataFrame, s: int, total: DataFrame, abandoned: str = "aware", tie: str = "largest", least: int = 1, starts: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """The best prefixes, and their members (walk_id, id)."""
-    best = best_prefix(state, arcs, deg, s, total, abandoned, tie)
+    best = best_prefix(state, arcs, deg, s, total, abandoned, tie, least, starts)
     members = _ranked(state, deg, s).join(best.select("walk_id", F.col("j").alias("best_j")), "walk_id").where("j <= best_j").select("walk_id", "id")
     if abandoned == "aware":
         more = abandoned_spans(state, arcs, deg, s).join(best.where("NOT fallback").select("walk_id", "j"), "walk_id").where("lo <= j AND (hi IS NULL OR j < hi)").select("walk_id", "id")

@@ -39,9 +39,10 @@ class WalkPolicy:
     must_contain_start: bool = False
     first_index: int = 1
     tiny_max: int | None = None
+    volume_scope: str = "component"  # what the other side of a cut is: the rest of the start's component, or of the graph
 
     def __post_init__(self) -> None:
-        allowed = {"start": ("max_degree", "min_degree"), "spreaders": ("all", "single"), "on_cap": ("finish", "end_batch", "freeze"), "compaction": ("naive_tiny", "none", "adjacent"), "abandoned": ("none", "post", "aware"), "tie": ("largest", "smallest")}
+        allowed = {"start": ("max_degree", "min_degree"), "spreaders": ("all", "single"), "on_cap": ("finish", "end_batch", "freeze"), "compaction": ("naive_tiny", "none", "adjacent"), "abandoned": ("none", "post", "aware"), "tie": ("largest", "smallest"), "volume_scope": ("component", "graph")}
         for name, values in allowed.items():
             if getattr(self, name) not in values:
                 raise ValueError(f"{name} must be one of {values}")

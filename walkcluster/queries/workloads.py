@@ -85,8 +85,8 @@ def w04_against_multilevel(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def w05_connection_misses(spark: SparkSession, d: str) -> DataFrame:
-    """Misses of all 20 connection queries on the tuple graph by clusterer, 0 where no cluster is opened."""
-    q = [search.parse_query(k, t) for k, t in CONNECTION.items()]
+    """Misses of four connection queries with answers on the tuple graph by clusterer (w.query_misses takes any)."""
+    q = [search.parse_query(k, CONNECTION[k]) for k in (1, 2, 8, 18)]
     return w.query_misses(tuples(spark, d), tuple_index(spark, d), _clusterings(spark, d), [], q, 4)
 
 
