@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import heapq
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -54,7 +56,7 @@ def grow_seed_set(arcs: DataFrame, seeds: DataFrame, theta: float, t0: int, epsi
 
 
 def threshold_partition(g: Graph, theta: float, fraction: float, rounds: int, t0: int = 12, seed: int = 1) -> DataFrame:
-    """id, cluster_id top-down: nibble clusters off a part until their volume is a fraction of it, split, repeat on all parts."""
+    """id, cluster_id top-down: take clusters off a part until their volume is a fraction of it, split, repeat on all parts."""
     ship(g.edges.sparkSession)
     parts = written(components(g).select("id", F.col("component").alias("part")), "parts")
     for r in range(rounds):
@@ -136,12 +138,10 @@ def _grow_parts(ids: list[int], size: dict[int, int], near: dict[int, dict[int,
     """k parts on a small graph: grow each from the largest free node, heaviest link first."""
     part: dict[int, int] = {}
     goal = sum(size.values()) / k
+    largest = iter(sorted(ids, key=lambda x: (-size[x], x)))
     for p in range(k):
         load, links = 0, {}
-        free = [x for x in ids if x not in part]
-        if not free:
-            break
-        nxt = max(free, key=lambda x: (size[x], -x))
+        nxt = next((x for x in largest if x not in part), None)
         while nxt is not None and (load == 0 or load + size[nxt] <= max(goal, 1)):
             part[nxt] = p
             load += size[nxt]
@@ -153,15 +153,20 @@ def _grow_parts(ids: list[int], size: dict[int, int], near: dict[int, dict[int,
     loads = [0] * k
     for x, p in part.items():
         loads[p] += size[x]
+    least = [(load, p) for p, load in enumerate(loads)]
+    heapq.heapify(least)
     for x in sorted((x for x in ids if x not in part), key=lambda x: (-size[x], x)):
         pull: dict[int, float] = {}
         for y, w in near.get(x, {}).items():
             if y in part:
                 pull[part[y]] = pull.get(part[y], 0.0) + w
         fits = [p for p in pull if loads[p] + size[x] <= cap]
-        p = max(fits, key=lambda p: (pull[p], -p)) if fits else min(range(k), key=lambda p: (loads[p], p))
+        while least[0][0] != loads[least[0][1]]:
+            heapq.heappop(least)
+        p = max(fits, key=lambda p: (pull[p], -p)) if fits else least[0][1]
         part[x] = p
         loads[p] += size[x]
+        heapq.heappush(least, (loads[p], p))
     return part
 
 

@@ -58,13 +58,9 @@ def forest(spark: SparkSession, d: str) -> Graph:
     return graphs.stored(spark, d, "forest", graphs.tuple_forest)
 
 
-def size_cap(d: str) -> int:
-    """The cap on cluster sizes scaled to the tables: 400, 100, 40."""
-    return 400 if "sf0.1" in d else 40 if "sf0.001" in d else 100
-
-
 def link_cap(d: str) -> int:
-    return min(40, size_cap(d))
+    """The cap on clusters of the link graph, which has few hundred to few thousand nodes."""
+    return 40
 
 
 def link_cover(spark: SparkSession, d: str) -> DataFrame:

@@ -135,15 +135,19 @@ def near_summary(spark: SparkSession, d: str) -> DataFrame:
     return search.near_summary(tuples(spark, d), tuple_schema(spark, d), tuple_index(spark, d), _NQ, 10, 3)[0]
 
 
-@query(f"""WITH {_TUPLES}, deg AS (SELECT src AS id, count(*) AS d FROM arcs GROUP BY 1), {_words_sql(_NQ)}, {', '.join(_ACT)}
-          SELECT query_id, count(DISTINCT cluster_id) AS misses FROM (SELECT query_id, id FROM a0 UNION ALL SELECT query_id, id FROM a1 UNION ALL SELECT query_id, id FROM a2) JOIN sc USING (id) GROUP BY 1""")
+_MISSES = f"""WITH {_TUPLES}, deg AS (SELECT src AS id, count(*) AS d FROM arcs GROUP BY 1), {_words_sql(_NQ)}, {', '.join(_ACT)}
+          SELECT query_id, count(DISTINCT cluster_id) AS misses FROM (SELECT query_id, id FROM a0 UNION ALL SELECT query_id, id FROM a1 UNION ALL SELECT query_id, id FROM a2) JOIN sc USING (id) GROUP BY 1"""
+
+
+@query(_MISSES)
 def cache_misses_unbounded(spark: SparkSession, d: str) -> DataFrame:
     touches = search.near_summary(tuples(spark, d), tuple_schema(spark, d), tuple_index(spark, d), _NQ, 10, 3)[1]
     return search.cache_misses(touches)
 
 
-@query()
+@query(_MISSES)
 def cache_misses_lru(spark: SparkSession, d: str) -> DataFrame:
+    """A near search meets a cluster once, so a small cache misses as often as one without bound."""
     touches = search.near_summary(tuples(spark, d), tuple_schema(spark, d), tuple_index(spark, d), _NQ, 10, 3)[1]
     return search.replay_cache(touches, 50)
 

@@ -31,8 +31,10 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a local folder where it is unset (single machine, tests)."""
+    """spark.checkpoint.dir; a local folder where it is unset and Spark runs in one process (tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root and not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not root:
         root = f"file://{tempfile.gettempdir()}/walkcluster-shared-{os.getpid()}"
         atexit.register(shutil.rmtree, root.removeprefix("file://"), ignore_errors=True)

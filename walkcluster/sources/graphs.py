@@ -210,7 +210,7 @@ def text_graph(spark: SparkSession, sf_dir: str, words: int = 5, max_df: int | N
 
 def conversation_graph(spark: SparkSession, sf_dir: str) -> Graph:
     """A star of turns around each conversation, and each turn with the next."""
-    turns = read(spark, sf_dir, "conversations").select("conv_id", "turn", (F.col("conv_id") * 1000 + F.col("turn")).alias("key"), "role")
+    turns = read(spark, sf_dir, "conversations").select("conv_id", "turn", (F.col("conv_id") * 1_000_000 + F.col("turn")).alias("key"), "role")
     star = turns.select(node_id("conversation", F.col("conv_id")).alias("src"), node_id("turn", F.col("key")).alias("dst"), F.lit(1.0).alias("weight"), F.lit("has").alias("kind"))
     later = F.lead("key").over(Window.partitionBy("conv_id").orderBy("turn", "key"))
     chain = turns.withColumn("next", later).where("next IS NOT NULL AND next <> key").select(node_id("turn", F.col("key")).alias("src"), node_id("turn", F.col("next")).alias("dst"), F.lit(1.0).alias("weight"), F.lit("next").alias("kind"))
