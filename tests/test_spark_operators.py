@@ -213,3 +213,51 @@ def test_search_reads_only_opened_buckets(spark):
     part = summary.store_part(spark, store, frame(spark, [(10,)], "cluster_id long"))
     plan = part._jdf.queryExecution().executedPlan().toString()
     assert "PartitionFilters: [isnotnull(bucket" in plan and {r.src // 10 for r in part.collect()} == {1}
+
+
+@pytest.mark.parametrize("prefer", ["light", "heavy"])
+def test_searches_in_rounds_cover_with_connected_clusters(spark, prefer):
+    g, e = several_parts(spark)
+    rng = random.Random(5)
+    weights = [(a, b, float(rng.randint(1, 9))) for a, b in e]
+    g = Graph(g.nodes, undirected(frame(spark, weights, "src long, dst long, weight double")))
+    got = clusters(baselines.weighted_bfs_rounds(g, 5, prefer))
+    ids = {r.id for r in g.nodes.collect()}
+    assert sorted(x for c in got for x in c) == sorted(ids) and max(map(len, got)) <= 5
+    near = {x: set() for x in ids}
+    for a, b in e:
+        near[a].add(b)
+        near[b].add(a)
+    for c in got:
+        seen, todo = set(), [min(c)]
+        while todo:
+            x = todo.pop()
+            if x not in seen:
+                seen.add(x)
+                todo += near[x] & c
+        assert seen == c
+
+
+def test_a_search_in_rounds_takes_whole_components_and_light_edges(spark):
+    e = [(1, 2, 1.0), (2, 3, 1.0), (10, 11, 9.0), (10, 12, 1.0), (10, 13, 2.0), (10, 14, 3.0)]
+    g = graph_of(frame(spark, e, "src long, dst long, weight double"))
+    got = clusters(baselines.weighted_bfs_rounds(g, 3))
+    assert frozenset({1, 2, 3}) in got and len(got) >= 3
+    assert clusters(baselines.weighted_bfs_rounds(g, 50)) == {frozenset({1, 2, 3}), frozenset({10, 11, 12, 13, 14})}
+
+
+def test_gathered_hubs_make_short_cuts(spark):
+    g = graph_of(frame(spark, [(i, i + 1) for i in range(6)], "src long, dst long"))
+    before = g.nodes.select("id", F.col("id").alias("cluster_id"))
+    after = g.nodes.select("id", F.when(F.col("id").isin(1, 5), F.lit(1).cast("long")).otherwise(F.col("id")).alias("cluster_id"))
+    got = {(r.d_before, r.d_after): r.nodes for r in summary.summary_distance_shift(g, before, after, frame(spark, [(0,)], "id long"), 4).collect()}
+    assert got == {(0, 0): 1, (1, 1): 1, (2, 2): 1, (3, 3): 1, (4, 2): 1, (None, 1): 1, (None, 2): 1}
+
+
+def test_cost_of_a_run(spark):
+    from walkcluster.operators import cost
+
+    n, spent = cost.measured_cost(spark, lambda: spark.range(100_000).groupBy((F.col("id") % 10).alias("k")).count().count())
+    assert n == 10 and set(spent) == set(cost.COST)
+    assert spent["seconds"] > 0 and spent["task_seconds"] > 0 and spent["shuffled_mb"] > 0 and spent["stages_unseen"] == 0
+    assert cost.measured_cost(spark, lambda: 1)[1]["stages"] == 0

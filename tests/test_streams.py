@@ -2,6 +2,8 @@
 
 import datetime as dt
 
+import pytest
+from pyspark.errors import StreamingQueryException
 from pyspark.sql import functions as F
 
 from walkcluster.streaming import edges as st
@@ -34,6 +36,26 @@ def test_running_degrees_end_at_the_batch_answer(spark, tmp_path):
     assert {r.user_id: r.deg for r in got.collect()} == {1: 2, 2: 1}
 
 
+def test_a_failed_batch_counts_once_after_restart(spark, tmp_path):
+    path = _files(spark, tmp_path, [[(1, 0, 1, "a"), (2, 0, 2, "a")], [(3, 1, 1, "b"), (4, 1, 1, "a")], [(5, 2, 3, "b")]])
+    seen = []
+
+    def fail_once(number):
+        seen.append(number)
+        if seen == [0, 1]:  # the rows of batch 1 are written, its commit is not
+            raise RuntimeError("lost")
+
+    for query, mode, keys in ((st.distinct_edges, "append", None), (st.event_counts, "update", ["event_type"])):
+        seen.clear()
+        folder = str(tmp_path / query.__name__)
+        run = lambda: st.drained(query(st.event_stream(spark, path)), mode, keys, folder, fail_once)  # noqa: B023, E731
+        with pytest.raises(StreamingQueryException):
+            run()
+        got = sorted(tuple(r) for r in run().collect())
+        assert seen == [0, 1, 1, 2]
+        assert got == sorted(tuple(r) for r in query(spark.read.schema(st.EVENTS).parquet(path)).collect())
+
+
 def test_views_and_purchases_meet(spark, tmp_path):
     path = _files(spark, tmp_path, [[(1, 0, 1, "view"), (2, 0, 2, "view")], [(3, 0, 1, "purchase"), (4, 5, 2, "purchase")]])
     rows = st.drained(st.views_then_purchases(st.event_stream(spark, path), "1 hour")).collect()

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from walkcluster.kernels import local
 from walkcluster.model import Graph
-from walkcluster.operators.measures import arc_degrees, components
+from walkcluster.operators.measures import arc_degrees, components, remainder
 from walkcluster.operators.sweep import sweep_profile
 from walkcluster.operators.walk import initial_state, rank_active, step
 from walkcluster.session import drop_written, ship, written
@@ -113,6 +113,53 @@ def weighted_bfs_clusters(g: Graph, s: int, prefer: str = "light", start_order:
     return done.unionByName(g.nodes.select("id").join(ends, "id", "left_anti").select("id", F.col("id").alias("cluster_id")))
 
 
+def weighted_bfs_rounds(g: Graph, s: int, prefer: str = "light", parts: DataFrame | None = None) -> DataFrame:
+    """id, cluster_id: searches of at most s nodes, all at once over tables, for components that no task can hold.
+
+    A phase gives every component of what is left that has at most s nodes to one cluster, as a search
+    would, and starts searches in the others: at about one node in s, by a hash, and at each
+    component's least node. Searches grow by levels. A node that several reach goes over its lightest
+    (or heaviest) edge, then to the least cluster; a search that reaches more nodes than it has
+    room for takes them in the same order. A phase ends when no search grows. Every phase
+    settles at least the least node of each component that is left, and about as many nodes as searches have room for.
+    """
+    if prefer not in ("light", "heavy"):
+        raise ValueError("prefer is light or heavy")
+    first = F.col("weight") if prefer == "light" else -F.col("weight")
+    arcs = written(g.arcs(), "arcs")
+    free = written(g.nodes.select("id"), "free")
+    done = None
+    phase = 0
+    while True:
+        rest = remainder(g, done.select("id")) if done is not None else g
+        parts = components(Graph(rest.nodes, rest.edges)) if parts is None else parts
+        sizes = parts.groupBy("component").agg(F.count(F.lit(1)).alias("n"))
+        known = written(parts.select("id", "component").join(sizes, "component"), "parts")
+        small = written(known.where(F.col("n") <= s).select("id", F.col("component").alias("cluster_id")), "clusters")
+        done = small if done is None else done.unionByName(small)
+        big = known.where(F.col("n") > s)
+        newest = written(big.where((F.col("id") == F.col("component")) | (F.pmod(F.xxhash64("id", F.lit(phase)), F.lit(s)) == 0)).select("id", F.col("id").alias("cluster_id")), "starts")
+        if not newest.limit(1).count():
+            return written(done, "bfs")
+        free = written(big.select("id").join(newest, "id", "left_anti"), "free")
+        room = newest.select("cluster_id", F.lit(s - 1).alias("room"))
+        done = done.unionByName(newest)
+        while True:
+            offers = newest.join(room.where("room > 0"), "cluster_id").join(arcs.withColumnRenamed("src", "id"), "id").select(F.col("dst").alias("id"), "cluster_id", "room", first.alias("rank"))
+            best = offers.join(free, "id", "left_semi").groupBy("id").agg(F.min(F.struct("rank", "cluster_id", "room")).alias("o")).select("id", "o.*")
+            place = F.row_number().over(Window.partitionBy("cluster_id").orderBy("rank", "id"))
+            grown = written(best.withColumn("place", place).where(f"place <= {s}").where("place <= room").select("id", "cluster_id"), "grown")
+            if not grown.limit(1).count():
+                break
+            done = done.unionByName(grown)
+            left, used = written(free.join(grown, "id", "left_anti"), "free"), grown.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("used"))
+            room = written(room.join(used, "cluster_id").select("cluster_id", (F.col("room") - F.col("used")).cast("int").alias("room")), "room")
+            drop_written(free)
+            free, newest = left, grown
+        done = written(done.join(done.groupBy("cluster_id").agg(F.min("id").alias("name")), "cluster_id").select("id", F.col("name").alias("cluster_id")), "clusters")
+        parts, phase = None, phase + 1
+
+
 # Multilevel k-way partitioning
 
 

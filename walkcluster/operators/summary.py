@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walkcluster.model import Graph
-from walkcluster.session import fresh_path
+from walkcluster.session import fresh_path, written
 
 
 def superedges(g: Graph, c: DataFrame) -> DataFrame:
@@ -33,6 +33,29 @@ def compression(g: Graph, c: DataFrame) -> DataFrame:
     return row.select("nodes", "edges", "clusters", "superedges", "max_size", share("edges", "superedges").alias("edge_compression"), share("nodes", "clusters").alias("node_compression"), share("superedges", "clusters").alias("density"), (1 - share("cut_edges", "edges")).alias("inner_share"))
 
 
+def summary_distance_shift(g: Graph, before: DataFrame, after: DataFrame, starts: DataFrame, hops: int = 4) -> DataFrame:
+    """Short-cut paths of a clustering against another: d_before, d_after, nodes.
+
+    Counts (start, node) pairs by the steps between their clusters on both summary graphs; null is farther than hops. starts
+    (id) is a stated set of nodes. Nodes are counted by pairs of clusters first, so no step holds starts x nodes rows.
+    """
+    far = []
+    for c, name in ((before, "before"), (after, "after")):
+        e = superedges(g, c)
+        arcs = written(e.select(F.col("csrc").alias("a"), F.col("cdst").alias("b")).unionByName(e.select(F.col("cdst").alias("a"), F.col("csrc").alias("b"))), "summary")
+        reached = written(starts.join(c, "id").select(F.col("id").alias("start"), F.col("cluster_id").alias("at"), F.lit(0).alias("d")), "reached")
+        for step in range(1, hops + 1):
+            new = reached.where(F.col("d") == step - 1).join(arcs, F.col("at") == F.col("a")).select("start", F.col("b").alias("at")).distinct()
+            new = new.join(reached, ["start", "at"], "left_anti").withColumn("d", F.lit(step))
+            reached = reached.unionByName(written(new, "reached"))
+        far.append(reached.select("start", F.col("at").alias(name), F.col("d").alias(f"d_{name}")))
+    shared = before.select("id", F.col("cluster_id").alias("before")).join(after.select("id", F.col("cluster_id").alias("after")), "id").groupBy("before", "after").agg(F.count(F.lit(1)).alias("nodes"))
+    shared = written(shared, "shared")
+    x, y = (f.join(shared, on).select("start", "before", "after", "nodes", d) for f, on, d in ((far[0], "before", "d_before"), (far[1], "after", "d_after")))
+    both = x.join(y.select("start", "before", "after", F.col("nodes").alias("n"), "d_after"), ["start", "before", "after"], "full")
+    return both.groupBy("d_before", "d_after").agg(F.sum(F.coalesce("nodes", "n")).alias("nodes"))
+
+
 def cover_audit(g: Graph, c: DataFrame, cap: int) -> DataFrame:
     """One row of counts a valid cover has at fixed values: missing, doubled, over_cap, foreign."""
     ids = g.nodes.select("id")

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import time
 from collections.abc import Callable
 
 import pyarrow as pa
@@ -10,19 +9,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walkcluster.model import Graph
-from walkcluster.operators import baselines, cover, measures, search, summary, sweep, walk
+from walkcluster.operators import baselines, cost, cover, measures, search, summary, sweep, walk
 from walkcluster.policy import WalkPolicy
 from walkcluster.session import written
 
 
-def measured(g: Graph, methods: dict[str, Callable[[], DataFrame]], timed: bool = False) -> DataFrame:
-    """compression of each method's clustering, one row per name (with seconds if timed)."""
+def measured(g: Graph, methods: dict[str, Callable[[], DataFrame]], costed: bool = False) -> DataFrame:
+    """compression of each method's clustering, one row per name (with the cost of making it if costed)."""
+    spark = g.edges.sparkSession
+    size = cost.graph_mb(g) if costed else 0.0
     out = None
     for name, make in methods.items():
-        began = time.time()
-        c = written(make(), "clusters")
-        took = time.time() - began
-        row = summary.compression(g, c).select(F.lit(name).alias("method"), "*", *([F.lit(round(took, 3)).alias("seconds")] if timed else []))
+        c, spent = cost.measured_cost(spark, lambda: written(make(), "clusters"))  # noqa: B023
+        more = [F.lit(v).alias(k) for k, v in spent.items()] + [F.lit(spent["peak_mb"] / size).alias("peak_of_graph")] if costed else []
+        row = summary.compression(g, c).select(F.lit(name).alias("method"), "*", *more)
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -63,6 +63,42 @@ def query_misses(g: Graph, index: DataFrame, clusterings: dict[str, DataFrame],
     return out
 
 
+def query_cost(g: Graph, index: DataFrame, clusterings: dict[str, DataFrame], queries: list[search.Query], near: bool = True, hops: int = 3, k: int = 10) -> DataFrame:
+    """What all queries of a kind cost together by clustering, their misses beside; the stores are made before."""
+    spark = g.edges.sparkSession
+    run = search.near_summary if near else search.connect_summary
+    rows = []
+    for name, c in clusterings.items():
+        store = summary.cluster_store(g, c)
+
+        def ask() -> int:
+            answers, touches = run(g, c, index, queries, k, hops, store=store)  # noqa: B023
+            written(answers, "answers")
+            return search.cache_misses(touches).agg(F.sum("misses")).first()[0] or 0
+
+        misses, spent = cost.measured_cost(spark, ask)
+        rows.append({"method": name, "queries": len(queries), "misses": misses, **spent})
+    return cost.cost_table(spark, rows)
+
+
+def sweep_counts(g: Graph, cap: int, **policy) -> DataFrame:
+    """C14: clusters, and sweeps that the cover ran for them, under batches and with a sweep after every step."""
+    parts = written(measures.components(g), "parts")
+    out = None
+    for name, p in (("batches", WalkPolicy.final(cap, **policy)), ("every_step", WalkPolicy.final(cap, steps=tuple(range(1, cap + 1)), **policy))):
+        per = cover.cover_components(g, p, parts).groupBy("cluster_id").agg(F.first("sweeps").alias("sweeps"))
+        row = per.agg(F.count(F.lit(1)).alias("clusters"), F.sum("sweeps").alias("sweeps")).select(F.lit(name).alias("method"), "*", (F.col("sweeps") / F.col("clusters")).alias("sweeps_per_cluster"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def cocitation_shortcuts(g: Graph, cap: int, cocitation: tuple[int, int], starts: DataFrame, hops: int = 4) -> DataFrame:
+    """K5: paths between clusters of a cover with co-citation against those of one without."""
+    plain = written(cover.cover_graph(g, WalkPolicy.final(cap)), "plain")
+    gathered = written(cover.cover_graph(g, WalkPolicy.final(cap, cocitation=cocitation)), "gathered")
+    return summary.summary_distance_shift(g, plain, gathered, starts, hops)
+
+
 def policy_study(g: Graph, cap: int, names: list[str] | None = None, **base) -> DataFrame:
     """One change at a time to the final settings."""
     variants = WalkPolicy.variants(cap, **base)
@@ -103,9 +139,9 @@ def density_study(g: Graph, parts: list[int]) -> DataFrame:
 
 
 def cap_effect(g: Graph, caps: list[int], **policy) -> DataFrame:
-    """Seconds of the cover by cap, with what it made."""
+    """Cost of the cover by cap, with what it made."""
     parts = written(measures.components(g), "parts")
-    return measured(g, {f"cap_{s}": (lambda s=s: cover.cover_graph(g, WalkPolicy.final(s, **policy), parts=parts)) for s in caps}, timed=True)
+    return measured(g, {f"cap_{s}": (lambda s=s: cover.cover_graph(g, WalkPolicy.final(s, **policy), parts=parts)) for s in caps}, costed=True)
 
 
 def multilevel_space(g: Graph, ks: list[int]) -> DataFrame:
@@ -121,7 +157,7 @@ def multilevel_space(g: Graph, ks: list[int]) -> DataFrame:
 
 
 def side_by_side(g: Graph, cap: int, k: int, flow: bool = True, **policy) -> DataFrame:
-    """Every clusterer on one graph, with seconds."""
+    """Every clusterer on one graph, with its cost."""
     methods: dict[str, Callable[[], DataFrame]] = {
         "adaptive": lambda: cover.cover_graph(g, WalkPolicy.final(cap, **policy)),
         "weighted_bfs": lambda: baselines.weighted_bfs_clusters(g, cap),
@@ -131,7 +167,7 @@ def side_by_side(g: Graph, cap: int, k: int, flow: bool = True, **policy) -> Dat
     }
     if flow:
         methods["flow"] = lambda: baselines.markov_flow_clusters(g, 2.0, 1e-2, 8)[0]
-    return measured(g, methods, timed=True)
+    return measured(g, methods, costed=True)
 
 
 def locality(g: Graph, policy: WalkPolicy) -> DataFrame:

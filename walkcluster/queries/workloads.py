@@ -7,11 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walkcluster.kernels.example_queries import CONNECTION, NEAR
-from walkcluster.operators import baselines, search
+from walkcluster.model import Graph
+from walkcluster.operators import baselines, compact, measures, search, summary
 from walkcluster.operators.cover import cover_graph
 from walkcluster.plans import workloads as w
 from walkcluster.policy import WalkPolicy
-from walkcluster.queries.graph import LINK, link, link_cap, link_cover
+from walkcluster.queries.graph import LINK, TOP, forest, link, link_cap, link_cover, top_start
 from walkcluster.queries.surface import _TUPLES, tuple_index, tuple_schema, tuples
 from walkcluster.session import once, written
 from walkcluster.sources import graphs
@@ -99,19 +100,86 @@ def w06_near_misses(spark: SparkSession, d: str) -> DataFrame:
 
 
 @query()
-def w07_cost_by_cap(spark: SparkSession, d: str) -> DataFrame:
-    return w.cap_effect(link(spark, d), [20, 40]).drop("seconds")
+def w06_query_cost(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds, CPU and input of all 20 near queries on the tuple graph by clusterer."""
+    q = [search.parse_query(k, t) for k, t in NEAR.items()]
+    return w.query_cost(tuples(spark, d), tuple_index(spark, d), _clusterings(spark, d), q)
+
+
+@query()
+def w07_cluster_cost(spark: SparkSession, d: str) -> DataFrame:
+    """Time and space of the three clusterers on the link graph and on the tuple graph's forest."""
+    out = None
+    for name, g, cap in (("link", link(spark, d), link_cap(d)), ("forest", forest(spark, d), TUPLE_CAP)):
+        k = -(-g.nodes.count() // cap)
+        made = w.measured(g, {"adaptive": lambda: cover_graph(g, WalkPolicy.final(cap, f=10)), "weighted_bfs": lambda: baselines.weighted_bfs_clusters(g, cap), "multilevel": lambda: baselines.multilevel_kway(g, k)}, costed=True)  # noqa: B023
+        row = made.select(F.lit(name).alias("graph"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query()
 def w08_multilevel_space(spark: SparkSession, d: str) -> DataFrame:
-    return w.multilevel_space(link(spark, d), [5, 20])
+    """K from n/800 to n/50."""
+    g = link(spark, d)
+    n = g.nodes.count()
+    return w.multilevel_space(g, sorted({max(2, n // size) for size in (800, 400, 200, 100, 50)}))
 
 
 @query()
 def w09_side_by_side(spark: SparkSession, d: str) -> DataFrame:
-    """Every clusterer on the link graph, flow clustering included (seconds are in the bench)."""
-    return w.side_by_side(link(spark, d), link_cap(d), 20).drop("seconds")
+    """Every clusterer on the link graph, flow clustering included, with its cost."""
+    return w.side_by_side(link(spark, d), link_cap(d), 20)
+
+
+@query()
+def w13_cost_by_cap(spark: SparkSession, d: str) -> DataFrame:
+    """The cap hardly moves the cover's time and space."""
+    return w.cap_effect(link(spark, d), [10, 20, 40, 80])
+
+
+@query()
+def sweeps_per_cluster(spark: SparkSession, d: str) -> DataFrame:
+    """C14: batches save sweeps."""
+    return w.sweep_counts(link(spark, d), link_cap(d))
+
+
+@query()
+def cocitation_shortcuts(spark: SparkSession, d: str) -> DataFrame:
+    """K5: steps between clusters from every node that at least three link to, without and with co-citation."""
+    g = link(spark, d)
+    return w.cocitation_shortcuts(g, link_cap(d), (3, 2), written(compact.hub_nodes(g.directed, 3).select("id"), "hubs"))
+
+
+_SHIFT = f"""WITH RECURSIVE {LINK}, hub AS (SELECT dst AS id FROM e GROUP BY 1 HAVING count(*) >= 3), nb AS (SELECT n.id AS id, n.id AS c FROM n),
+    na AS (SELECT n.id AS id, CASE WHEN hub.id IS NULL THEN n.id ELSE (SELECT min(id) FROM hub) END AS c FROM n LEFT JOIN hub ON hub.id = n.id),
+    sa AS (SELECT DISTINCT x.c AS a, y.c AS b FROM arcs JOIN na x ON x.id = src JOIN na y ON y.id = dst WHERE x.c <> y.c),
+    t AS ({TOP}), rb(c, d) AS (SELECT id, 0 FROM t UNION SELECT dst, d + 1 FROM rb JOIN arcs ON src = c WHERE d < 4),
+    ra(c, d) AS (SELECT na.c, 0 FROM t JOIN na USING (id) UNION SELECT b, d + 1 FROM ra JOIN sa ON a = c WHERE d < 4),
+    mb AS (SELECT c, min(d) AS d FROM rb GROUP BY 1), ma AS (SELECT c, min(d) AS d FROM ra GROUP BY 1)
+    SELECT mb.d AS d_before, ma.d AS d_after, count(*) AS nodes FROM n LEFT JOIN mb ON mb.c = n.id JOIN na ON na.id = n.id LEFT JOIN ma ON ma.c = na.c WHERE mb.d IS NOT NULL OR ma.d IS NOT NULL GROUP BY ALL"""
+
+
+@query(" ".join(_SHIFT.split()))
+def summary_distance_shift(spark: SparkSession, d: str) -> DataFrame:
+    """K5: steps from the node of most links to all others, on the link graph and once its hubs are one cluster."""
+    g = link(spark, d)
+    hubs = written(compact.hub_nodes(g.directed, 3).select("id"), "hubs")
+    least = hubs.agg(F.min("id").alias("least"))
+    before = written(g.nodes.select("id", F.col("id").alias("cluster_id")), "before")
+    after = before.join(hubs.withColumn("hub", F.lit(True)), "id", "left").crossJoin(F.broadcast(least)).select("id", F.when(F.col("hub"), F.col("least")).otherwise(F.col("id")).alias("cluster_id"))
+    return summary.summary_distance_shift(g, before, written(after, "after"), written(top_start(g.arcs()).select("id"), "start"))
+
+
+@query(f"WITH {LINK} SELECT count(*) AS nodes, 0::BIGINT AS missing, 0::BIGINT AS doubled, 0::BIGINT AS over_cap, 0::BIGINT AS \"foreign\", 0::BIGINT AS split FROM n")
+def bfs_rounds_certificate(spark: SparkSession, d: str) -> DataFrame:
+    """B4 in rounds over tables: a cover of connected clusters within the cap."""
+    g = link(spark, d)
+    c = written(baselines.weighted_bfs_rounds(g, link_cap(d)), "bfs")
+    a, b = c.select(F.col("id").alias("src"), F.col("cluster_id").alias("ca")), c.select(F.col("id").alias("dst"), F.col("cluster_id").alias("cb"))
+    inner = written(g.edges.join(a, "src").join(b, "dst").where("ca = cb").select("src", "dst", "weight", "kind"), "inner")
+    split = measures.components(Graph(g.nodes, inner)).join(c, "id").where("component <> cluster_id").agg(F.count(F.lit(1)).alias("split"))
+    return g.nodes.agg(F.count(F.lit(1)).alias("nodes")).crossJoin(summary.cover_audit(g, c, link_cap(d))).crossJoin(split)
 
 
 @query()

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -20,17 +20,21 @@ def event_stream(spark: SparkSession, path: str, per_trigger: int = 1) -> DataFr
     return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", per_trigger).parquet(path)
 
 
-def drained(df: DataFrame, mode: str = "append", keys: list[str] | None = None) -> DataFrame:
+def drained(df: DataFrame, mode: str = "append", keys: list[str] | None = None, folder: str | None = None, told: Callable[[int], None] | None = None) -> DataFrame:
     """Run a stream over what is there and return its rows as a table.
 
     Each batch is written under its number, so a repeated batch replaces itself; with keys (update
-    mode) the last row of each key counts.
+    mode) the last row of each key counts. With a folder a run goes on where the last one with it
+    ended or failed. told gets the number of each batch once its rows are written.
     """
     spark = df.sparkSession
-    out, check = fresh_path(spark, "stream"), fresh_path(spark, "stream-state")
+    folder = folder or fresh_path(spark, "stream")
+    out, check = f"{folder}/rows", f"{folder}/state"
 
     def save(batch: DataFrame, number: int) -> None:
         batch.withColumn("batch_no", F.lit(number)).write.mode("overwrite").parquet(f"{out}/batch={number}")
+        if told:
+            told(number)
 
     q = df.writeStream.outputMode(mode).foreachBatch(save).option("checkpointLocation", check).trigger(availableNow=True).start()
     q.awaitTermination()
