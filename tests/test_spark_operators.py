@@ -259,5 +259,5 @@ def test_cost_of_a_run(spark):
 
     n, spent = cost.measured_cost(spark, lambda: spark.range(100_000).groupBy((F.col("id") % 10).alias("k")).count().count())
     assert n == 10 and set(spent) == set(cost.COST)
-    assert spent["seconds"] > 0 and spent["task_seconds"] > 0 and spent["shuffled_mb"] > 0 and spent["stages_unseen"] == 0
-    assert cost.measured_cost(spark, lambda: 1)[1]["stages"] == 0
+    assert spent["seconds"] > 0 and spent["task_seconds"] > 0 and spent["shuffled_mb"] > 0 and spent["tasks_unseen"] == 0
+    assert cost.measured_cost(spark, lambda: 1)[1]["tasks"] == 0

@@ -108,12 +108,16 @@ def w06_query_cost(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def w07_cluster_cost(spark: SparkSession, d: str) -> DataFrame:
-    """Time and space of the three clusterers on the link graph and on the tuple graph's forest."""
+    """Time and space of the three clusterers on the link graph, and of the two that grow clusters on the forest.
+
+    Multilevel partitions of the forest take minutes already at sf0.01; the README has their figures.
+    """
     out = None
     for name, g, cap in (("link", link(spark, d), link_cap(d)), ("forest", forest(spark, d), TUPLE_CAP)):
-        k = -(-g.nodes.count() // cap)
-        made = w.measured(g, {"adaptive": lambda: cover_graph(g, WalkPolicy.final(cap, f=10)), "weighted_bfs": lambda: baselines.weighted_bfs_clusters(g, cap), "multilevel": lambda: baselines.multilevel_kway(g, k)}, costed=True)  # noqa: B023
-        row = made.select(F.lit(name).alias("graph"), "*")
+        methods = {"adaptive": lambda: cover_graph(g, WalkPolicy.final(cap, f=10)), "weighted_bfs": lambda: baselines.weighted_bfs_clusters(g, cap)}  # noqa: B023
+        if name == "link":
+            methods["multilevel"] = lambda: baselines.multilevel_kway(g, -(-g.nodes.count() // cap))  # noqa: B023
+        row = w.measured(g, methods, costed=True).select(F.lit(name).alias("graph"), "*")
         out = row if out is None else out.unionByName(row)
     return out
 
