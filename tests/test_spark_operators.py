@@ -261,3 +261,15 @@ def test_cost_of_a_run(spark):
     assert n == 10 and set(spent) == set(cost.COST)
     assert spent["seconds"] > 0 and spent["task_seconds"] > 0 and spent["shuffled_mb"] > 0 and spent["tasks_unseen"] == 0
     assert cost.measured_cost(spark, lambda: 1)[1]["tasks"] == 0
+
+
+def test_cost_of_queries_by_clustering(spark):
+    from walkcluster.operators import cost
+    from walkcluster.plans import workloads
+
+    g = graphs.toy_graph(spark)
+    index = search.keyword_index(g.nodes)
+    whole = g.nodes.select("id", F.lit(0).cast("long").alias("cluster_id"))
+    rows = workloads.query_cost(g, index, {"one": whole}, [search.parse_query(1, "toy (near n0 n3)")], hops=1, k=3).collect()
+    assert [(r.method, r.queries, r.misses) for r in rows] == [("one", 1, 1)]
+    assert set(rows[0].asDict()) == {"method", "queries", "misses", *cost.COST} and rows[0].tasks > 0
