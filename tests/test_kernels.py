@@ -155,3 +155,20 @@ def test_query_texts():
     assert parse_query(2, "Red widget, red").words == ("red", "widget")
     with pytest.raises(ValueError):
         parse_query(3, " ,, ")
+
+
+def test_a_walk_costs_what_it_touches_not_the_graph():
+    import tracemalloc
+
+    n = 500_000
+    g = LocalGraph(np.arange(n), np.arange(n - 1), np.arange(1, n))
+    p = WalkPolicy.final(5, f=10)
+    g.pick("max_degree")
+    tracemalloc.start()
+    for _ in range(3):
+        start = g.pick("max_degree")
+        g.remove(adaptive_walk(g, start, p).members)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < n and not g.mass.any() and (g.rank == n).all()
+    assert g.volume == int(g.deg[g.alive].sum()) and g.remaining == int(g.alive.sum())
