@@ -5,7 +5,8 @@ from fractions import Fraction
 import numpy as np
 import pytest
 
-from walkcluster.kernels.local import TOTAL, LocalGraph, abandoned_by, adaptive_walk, cover, spread_all, sweep, threshold_walk, weighted_bfs
+from walkcluster.kernels import local
+from walkcluster.kernels.local import TOTAL, LocalGraph, abandoned_by, adaptive_walk, cover, spread_all, sweep, threshold_taken, threshold_walk, weighted_bfs
 from walkcluster.operators.search import parse_query
 from walkcluster.policy import WalkPolicy, apgp_terms
 from walkcluster.sources.graphs import TOY
@@ -143,6 +144,35 @@ def test_threshold_walk_accepts_the_first_good_prefix():
     assert threshold_walk(toy(), np.array([0]), 0.01, 3, 1, 0, 50)[0] is None
 
 
+def test_threshold_partition_walks_once_from_twins_that_fail(monkeypatch):
+    """600 pages of three kinds on hubs: at most a walk for each kind and hub after each cluster; clusters as without skipping."""
+    rng = np.random.default_rng(2)
+    for sets in (((0, 1, 2, 3),) * 3, ((0, 1, 2), (2, 3, 4), (5, 6, 7)), ((0, 1), (1, 2), (2, 3, 4))):
+        e = np.array([(t, 10 + k) for k in range(600) for t in sets[k % 3]])
+        make = lambda: LocalGraph(e.ravel(), e[:, 0], e[:, 1])  # noqa: B023, E731
+        order, made = rng.permutation(len(make().ids)), []
+        real = threshold_walk
+        monkeypatch.setattr(local, "threshold_walk", lambda *a, **b: made.append(real(*a, **b)[0]) or (made[-1], 0))  # noqa: B023
+        got = threshold_taken(make(), order, 0.4, 0.3, 12, 1 << 40)
+        found, hubs = sum(x is not None for x in made), len({t for s in sets for t in s})
+        assert len(made) <= (found + 1) * (3 + hubs + 1)
+        monkeypatch.undo()
+        assert got.tolist() == taken_plainly(make(), order, 0.4, 0.3).tolist()
+
+
+def taken_plainly(g, order, theta, fraction):
+    """threshold_taken with a walk from every start."""
+    whole, merged, like = g.volume, np.zeros(len(g.ids), bool), local.twins(g)
+    for start in order:
+        if g.full_deg[merged].sum() >= fraction * whole:
+            break
+        own = None if merged[start] else threshold_walk(g, np.array([start]), theta, 12, 1 << 40, 0, int(5 * whole / 6), like=like)[0]
+        if own is not None:
+            merged[own] = True
+            g.remove(own)
+    return merged
+
+
 def test_bad_policies_are_refused():
     for bad in ({"start": "x"}, {"spread": (0, 1)}, {"spread": (3, 2)}, {"f": 0}, {"on_cap": "go"}):
         with pytest.raises(ValueError):
