@@ -233,6 +233,32 @@ def test_token_files(spark, monkeypatch):
     assert token_files.token_file_digest(docs(spark, [])).count() == 0
 
 
+def test_token_files_encode_a_text_once(spark, tmp_path, monkeypatch):
+    """Counts and blocks come from one pass over the texts (two before); ids beyond 16 bits are kept."""
+    (tmp_path / "seen").mkdir()
+    seen, wide, real = f"{tmp_path}/seen", np.array([70_000, 7], np.uint32), json_encoder
+
+    def spy(name, style):
+        class Spy:
+            def texts(self, texts):
+                import uuid
+
+                with open(f"{seen}/{uuid.uuid4().hex}", "w") as f:
+                    f.write(str(len(texts)))
+                return [wide if x == "wide" else y for x, y in zip(texts, real(name, style).texts(texts))]
+
+        return Spy()
+
+    rows = [(k, f"some text {k % 7}") for k in range(300)] + [(300, "wide"), (301, None)]
+    monkeypatch.setattr(token_files, "json_encoder", spy)
+    token_files.write_token_files(docs(spark, rows), f"{tmp_path}/set")
+    assert sum(int(p.read_text()) for p in (tmp_path / "seen").iterdir()) == 302
+    assert [p.name for p in tmp_path.iterdir() if p.name.startswith("set")] == ["set"]
+    got = {r.doc_id: np.frombuffer(bytes(r.ids), "<u4").tolist() for r in token_files.read_token_files(spark, f"{tmp_path}/set").collect()}
+    want = list(real("byte_bpe_50k.json", "spaces").texts([x or "" for _, x in rows]))
+    assert got == {k: [*(wide if x == "wide" else y).tolist(), 2] for (k, x), y in zip(rows, want)}
+
+
 # 4: packing
 
 
